@@ -158,6 +158,29 @@ def cutoffs(counts: DataFrame, labels: DataFrame, *, stratum: str = "lang", id_c
 _BASE = "(n_words < 50 or 100 * n_repeat_words > 50 * n_words)"
 
 
+def _verdict(chosen: dict[tuple[str, str], int], stratum: str) -> tuple:
+    """(base rule, failed certified rules) as columns over the counts."""
+    place = F.coalesce(F.col(stratum).cast("string"), F.lit(""))
+    failed = F.array_compact(F.array(F.lit(None).cast("string"), *[F.when((place == s) & (_bin(r) >= b), F.lit(r)) for (s, r), b in sorted(chosen.items())]))
+    return F.expr(_BASE), failed
+
+
+def passing(docs: DataFrame, labels: DataFrame, *, stratum: str = "lang", id_col: str = "doc_id", text_col: str = "text", **options: float) -> DataFrame:
+    """The rows of ``docs`` that :func:`quality_verdicts` keeps, with all their columns.
+
+    Texts are measured twice (for the cutoffs, and as rows pass by), so that no text is shuffled.
+    """
+    names = [f"__c{i}" for i in range(len(docs.columns))]
+    plain = docs.toDF(*names)
+    own = dict(zip(docs.columns, names, strict=True))
+    counts = settle(measured(plain, id_col=own[id_col], text_col=own[text_col], keep=(own[stratum],)))
+    chosen = cutoffs(counts, labels.select(F.col(id_col).alias(own[id_col]), "quality"), stratum=own[stratum], id_col=own[id_col], **options)
+    base, failed = _verdict(chosen, own[stratum])
+    rest = tuple(n for n in names if n != own[id_col])
+    out = measured(plain, id_col=own[id_col], text_col=own[text_col], keep=rest).where(~base & (F.size(failed) == 0))
+    return out.select(*[F.col(n).alias(c) for c, n in own.items()])
+
+
 def quality_verdicts(docs: DataFrame, labels: DataFrame, *, stratum: str = "lang", id_col: str = "doc_id", text_col: str = "text", **options: float) -> DataFrame:
     """(id_col, counts, base_failed, failed_rules, kept) of each row of ``docs``.
 
@@ -170,9 +193,7 @@ def quality_verdicts(docs: DataFrame, labels: DataFrame, *, stratum: str = "lang
     counts = settle(measured(named, id_col="__id", text_col="__t", keep=("__stratum",)))
     tied = labels.select(F.col(id_col).alias("__id"), "quality")
     chosen = cutoffs(counts, tied, stratum="__stratum", id_col="__id", **options)
-    place = F.coalesce(F.col("__stratum").cast("string"), F.lit(""))
-    failed = F.array_compact(F.array(F.lit(None).cast("string"), *[F.when((place == s) & (_bin(r) >= b), F.lit(r)) for (s, r), b in sorted(chosen.items())]))
-    base = F.expr(_BASE)
+    base, failed = _verdict(chosen, "__stratum")
     return counts.select(
         F.col("__id").alias(id_col), *COUNTS, base.alias("base_failed"), failed.alias("failed_rules"), (~base & (F.size(failed) == 0)).alias("kept")
     )

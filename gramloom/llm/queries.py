@@ -1,11 +1,18 @@
-"""The registered query of each training-data operator, with production parameters."""
+"""The registered query of each training-data operator, with production parameters.
+
+None of them has SQL: archives, alignments, tokenizers, trained models and exact similarity joins are
+beyond it, and each is tested against a brute-force version, a round trip or held-out labels instead.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from gramloom.llm import decontaminate, langid, linedup, packing, pii, quality, suffixes, toxicity, warc
+from gramloom.llm.frames import scratch
 from gramloom.llm.jaccard import near_duplicates
 
 
@@ -13,13 +20,67 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_warc_archives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages written as archives, then read back through the index."""
+    path = scratch(spark)
+    warc.write_archives(_table(spark, sf_dir, "pages"), path)
+    return warc.read_records(warc.read_index(spark, path)).drop("payload", "url")
+
+
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines of each document, lines deleted as aligned blocks of an earlier one, and the digest of what stays."""
+    out = linedup.dedup_lines(_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_lines", "n_deleted", F.length("kept_text").cast("long").alias("kept_chars"), F.sha2("kept_text", 256).alias("kept_sha256"))
+
+
+def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base and added spans of personal data of every document."""
+    docs = _table(spark, sf_dir, "documents")
+    return pii.digest(pii.find_personal_data(docs, pii.train(docs)))
+
+
+def op4_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents that hold passages of benchmark items."""
+    return decontaminate.contaminated(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity of every document."""
+    return toxicity.learn_and_score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents packed into sequences of at most 2048 tokens."""
+    return packing.pack(_table(spark, sf_dir, "documents"))
+
+
 def op7_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document's set size and the least document reachable by links of 85 percent on 4-word shingles."""
     return near_duplicates(_table(spark, sf_dir, "documents"), width=4, percent=85)
 
 
+def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts, base rule and certified verdict of every document."""
+    out = quality.quality_verdicts(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Predicted language of every document."""
+    return langid.learn_and_identify(_table(spark, sf_dir, "documents"))
+
+
+def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of each document removed as part of 200-byte strings that occur elsewhere."""
+    return suffixes.remove_repeats(_table(spark, sf_dir, "documents")).drop("kept")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    "op7_ngram_jaccard_join": op7_ngram_jaccard_join,
-}
+    f.__name__: f
+    for f in (
+        op1_warc_archives, op2_line_dedup, op3_personal_data, op4_benchmark_decontamination, op5_toxicity,
+        op6_packing, op7_ngram_jaccard_join, op8_quality_rules, op9_language_id, op10_suffix_dedup,
+    )
+}
 
 ORACLES: dict[str, str] = {}
