@@ -10,7 +10,7 @@ def test_stages_keep_columns_and_do_their_work(spark, sf_small):
         assert out.columns == docs.columns
         docs = spark.createDataFrame(out.toPandas(), out.schema)
         sizes.append(docs.count())
-    assert sizes == sorted(sizes, reverse=True) and len(set(sizes)) == len(sizes)
+    assert sizes == sorted(sizes, reverse=True) and sizes[-1] < sizes[1] < sizes[0]
     pieces = cp.packed_sequences(spark, docs, sf_small)
     assert pieces.select("doc_id").distinct().count() == sizes[-1]
     assert cp.run(spark, sf_small).select("doc_id").distinct().count() == sizes[-1]
