@@ -419,9 +419,9 @@ def _(spark, d):
     g = grams(spark, d)
     ctx = counts.context_stats(g).where("k = 3").orderBy(F.desc("ext"), "ctx").limit(20).select("ctx")
     chars = spark.range(1, 257).select(F.when(F.col("id") == 256, F.lit("Ā")).otherwise(F.char("id")).alias("ch"))
-    rows = ctx.crossJoin(chars).select("ctx", "ch", F.concat("ctx", "ch").alias("w"))
+    rows = ctx.crossJoin(chars).select(F.col("ctx").alias("given"), "ch", F.concat("ctx", "ch").alias("w"))
     p = smooth.fold(F.col("f"), "diversity", F.lit(K))
-    return smooth.features(rows, g, "ctx", "ch").groupBy("ctx").agg(F.round(F.sum(p), 6).alias("total"))
+    return smooth.features(rows, g, "given", "ch").groupBy(F.col("given").alias("ctx")).agg(F.round(F.sum(p), 6).alias("total"))
 
 
 # ---- measures and experiments -------------------------------------------------------------------
