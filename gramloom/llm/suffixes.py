@@ -33,6 +33,7 @@ from gramloom.llm.frames import in_runs, settle, ship
 from gramloom.llm.jaccard import batches_from
 
 HOT = 20_000
+TWICE = 1 << 20
 
 
 def _segments(length: int):
@@ -75,14 +76,27 @@ def _segments(length: int):
                 s0, p, r = starts[at], place[at], row[at]
                 nw = np.diff(np.append(at, len(starts)))
                 seg = bk.span_hash(prefix, s0, s0 + nw - 1 + length) ^ bk.mix(nw.astype(np.uint64))
-                yield from batches_from((bk.signed(gram[p]), bk.signed(seg), names[lo:hi][r], s0 - offsets[r], nw.astype(np.int32), (p - s0).astype(np.int32)), schema)
+                anchor, th, s0, off = gram[p], names[lo:hi][r], s0 - offsets[r], p - s0
+                # Equal segments of one slice, as in periodic text, settle each other here: one stands for
+                # them, marked by TWICE, and the others only report themselves, dealt by place.
+                order = np.lexsort((seg, anchor))
+                same = np.zeros(len(order), bool)
+                same[1:] = (anchor[order][1:] == anchor[order][:-1]) & (seg[order][1:] == seg[order][:-1])
+                again = np.zeros(len(order), bool)
+                again[order] = same
+                stands = np.zeros(len(order), bool)
+                stands[order[:-1]] = same[1:]
+                off = off + TWICE * (stands & ~again)
+                anchor = np.where(again, bk.mix(th.view(np.uint64) + s0.astype(np.uint64)), anchor)
+                nw = np.where(again, -nw, nw)
+                yield from batches_from((bk.signed(anchor), bk.signed(seg), th, s0, nw.astype(np.int32), off.astype(np.int32)), schema)
 
     return apply
 
 
 def _scan_segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of rows sorted by anchor and segment: those with an equal segment (whole), and one of each
-    segment of anchors that have several (whole false)."""
+    segment of anchors that have several (whole false).  Rows that are settled already pass as whole."""
     out = pa.schema([("whole", pa.bool_()), ("anchor", pa.int64()), ("seg", pa.int64()), ("th", pa.int64()), ("s0", pa.int64()), ("nw", pa.int32()), ("off", pa.int32())])
     names = ["anchor", "seg", "th", "s0", "nw", "off"]
     before = None  # the row before the first of ``cols``
@@ -91,7 +105,7 @@ def _scan_segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
 
     def work(cols: list[np.ndarray], last: bool) -> Iterator[pa.RecordBatch]:
         nonlocal before, head, held
-        n = len(cols[0])
+        n, given = len(cols[0]), cols
         anchor, seg = cols[0], cols[1]
         prev_anchor, prev_seg = np.zeros(n, bool), np.zeros(n, bool)
         prev_anchor[1:] = anchor[1:] == anchor[:-1]
@@ -102,7 +116,9 @@ def _scan_segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
         next_anchor, next_seg = np.append(prev_anchor[1:], False), np.append(prev_seg[1:], False)
         at = np.maximum.accumulate(np.where(prev_anchor, -1, np.arange(n)))
         first = np.where(at >= 0, seg[np.maximum(at, 0)], 0 if head is None else head)
-        whole = prev_seg | next_seg
+        twice = cols[5] >= TWICE
+        whole = prev_seg | next_seg | twice
+        cols = [*cols[:5], np.where(twice, cols[5] - TWICE, cols[5])]
         one = (~prev_seg & prev_anchor) | (~next_seg & next_anchor & (seg == first))
         done = n if last else n - 1
         for mask, flag in ((whole, True), (one, False)):
@@ -113,11 +129,19 @@ def _scan_segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
             head = first[n - 1]
             if n > 1:
                 before = (anchor[n - 2], seg[n - 2])
-            held = [c[n - 1 :] for c in cols]
+            held = [c[n - 1 :] for c in given]
 
     for batch in batches:
         if batch.num_rows:
             cols = [batch.column(c).to_numpy(zero_copy_only=False) for c in names]
+            settled = cols[4] < 0
+            if settled.any():
+                own = [c[settled] for c in cols]
+                own[4] = -own[4]
+                yield from batches_from((np.ones(len(own[0]), bool), *own), out)
+                cols = [c[~settled] for c in cols]
+                if not len(cols[0]):
+                    continue
             yield from work([np.concatenate([a, b]) for a, b in zip(held, cols, strict=True)] if held else cols, False)
     if held:
         yield from work(held, True)
