@@ -10,6 +10,9 @@ and so is every document's set.
   document with more empty ones than spare takes part in further cuts as well, by other hashes
   (a pair is lost in one cut only if both have too many empty fragments, and then both take
   part in the next).  In the last cut empty fragments count as equal.
+  Fragments that hold nothing but common n-grams, such as those of license lines, would bring
+  unrelated documents together; they count as empty ones.  Which n-grams are common is told by a
+  table of counters of fixed size, filled from all documents.  Any choice keeps the join exact.
 * Groups.  Documents that share a fragment are linked to the least of them, and components of
   those links bound where real links can be.
 * Verification.  Inside each group, partial overlaps are counted fragment by fragment and
@@ -33,6 +36,10 @@ from gramloom.llm.frames import Forest, components, in_runs, settle, ship
 
 CUTS = 4
 BLOCK = 512
+#: Counters of n-grams: 2 ** COUNTER_BITS; one is common from so many times the mean on, and COMMON_LEAST.
+COUNTER_BITS = 22
+COMMON_TIMES = 2
+COMMON_LEAST = 20
 _NO_ID = -(1 << 63)
 _SEEN = 1_000_000
 
@@ -82,12 +89,43 @@ def _cut_plan(percent: int, lows: np.ndarray, cls: np.ndarray) -> tuple[np.ndarr
     """(fragments, spare fragments) of each class."""
     high = lows[cls + 1] - 1
     differ = high * (100 - percent) // percent
-    spare = 1 + differ // 64
+    spare = 1 + differ // 8
     return differ + 1 + spare, spare
 
 
-def fragment_keys(row: np.ndarray, gram: np.ndarray, sizes: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-    """(row, key) of the fragments by which documents of one slice find their candidates."""
+def _count_grams(width: int):
+    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(1 << COUNTER_BITS, np.int32)
+        for batch in batches:
+            for _, _, buf, offsets in bk.slices(batch.column("text")):
+                low = bk.LOWER[buf]
+                start, end, row = bk.words(low, offsets)
+                if len(row) >= width:
+                    gram = bk.sequence_hash(bk.span_hash(bk.prefix_hash(low), start, end), width)[row[width - 1 :] == row[: len(row) - width + 1]]
+                    total += np.bincount((gram >> np.uint64(64 - COUNTER_BITS)).astype(np.int64), minlength=len(total)).astype(np.int32)
+        high = np.flatnonzero(total >= max(4, 2 * total.mean()))
+        names = pa.schema([("slot", pa.int32()), ("n", pa.int64())])
+        yield from batches_from((np.append(high, -1).astype(np.int32), np.append(total[high], total.sum(dtype=np.int64)).astype(np.int64)), names)
+
+    return apply
+
+
+def common_slots(texts: DataFrame, width: int) -> np.ndarray:
+    """Packed bits of the counters that are common: a fixed number, whatever the input."""
+    counted = texts.select("text").mapInArrow(_count_grams(width), "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n"))
+    total = counted.where("slot = -1").first()
+    mean = (total["n"] if total else 0) / (1 << COUNTER_BITS)
+    hot = np.zeros(1 << COUNTER_BITS, bool)
+    hot[[r["slot"] for r in counted.where((F.col("slot") >= 0) & (F.col("n") >= max(COMMON_LEAST, COMMON_TIMES * mean))).select("slot").collect()]] = True
+    return np.packbits(hot)
+
+
+def fragment_keys(row: np.ndarray, gram: np.ndarray, sizes: np.ndarray, percent: int, hot: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(row, key) of the fragments by which documents of one slice find their candidates.
+
+    ``hot`` tells of each counter whether its n-grams are common.
+    """
+    rare_of = np.ones(len(gram), np.int64) if hot is None else (~hot[(gram >> np.uint64(64 - COUNTER_BITS)).astype(np.int64)]).astype(np.int64)
     lows = size_classes(percent, int(sizes.max(initial=1)))
     own = np.searchsorted(lows, sizes, side="right") - 1
     least = np.searchsorted(lows, np.maximum(1, -(-sizes * percent // 100)), side="right") - 1
@@ -104,35 +142,38 @@ def fragment_keys(row: np.ndarray, gram: np.ndarray, sizes: np.ndarray, percent:
             if not todo.any():
                 break
             pick = todo[row]
-            r, g, w = row[pick], gram[pick], weight[pick]
+            r, g, w, rare = row[pick], gram[pick], weight[pick], rare_of[pick]
             if cut:
                 g = bk.mix(g + np.uint64(cut * 0x632BE59BD9B4E019 & 0xFFFFFFFFFFFFFFFF))
                 order = np.lexsort((g, r))
-                r, g, w = r[order], g[order], w[order]
+                r, g, w, rare = r[order], g[order], w[order], rare[order]
             part = ((g >> np.uint64(32)) * m[r].astype(np.uint64)) >> np.uint64(32)
             at = bk.group_starts(r, part)
             total = np.add.reduceat(w, at) if len(at) else w[:0]
+            proves = (np.add.reduceat(rare, at) if len(at) else rare[:0]) > 0
             r, part = r[at], part[at]
             salt = bk.mix(part + (cls[r].astype(np.uint64) << np.uint64(40)) + np.uint64(cut << 36))
-            rows_out.append(r)
-            keys_out.append(bk.mix(total ^ salt))
-            empty = m - np.bincount(r, minlength=n_rows)
-            todo = todo & (empty > spare)
-            if cut == CUTS - 1:
-                for i in np.flatnonzero(todo):  # what no cut can tell: equal empty fragments count
+            key = bk.mix(total ^ salt)
+            todo = todo & (m - np.bincount(r[proves], minlength=n_rows) > spare)
+            if cut == CUTS - 1:  # what no cut can tell: common and equal empty fragments count
+                proves |= todo[r]
+                for i in np.flatnonzero(todo):
                     gone = np.setdiff1d(np.arange(m[i], dtype=np.uint64), part[r == i])
                     rows_out.append(np.full(len(gone), i))
                     keys_out.append(bk.mix(bk.mix(gone + (np.uint64(cls[i]) << np.uint64(40))) ^ np.uint64(0xE4)))
+            rows_out.append(r[proves])
+            keys_out.append(key[proves])
     if not rows_out:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
     return np.concatenate(rows_out), np.concatenate(keys_out)
 
 
-def _signatures(id_col: str, text_col: str, width: int, percent: int):
+def _signatures(id_col: str, text_col: str, width: int, percent: int, common):
     schema = pa.schema([("key", pa.int64()), ("set_id", pa.int64()), ("id", pa.int64())])
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
+        hot = np.unpackbits(common.value).astype(bool)
         for batch in batches:
             ids = batch.column(id_col).fill_null(_NO_ID).to_numpy(zero_copy_only=False)
             for lo, hi, buf, offsets in bk.slices(batch.column(text_col)):
@@ -148,7 +189,7 @@ def _signatures(id_col: str, text_col: str, width: int, percent: int):
                         seen.add(s)
                         fresh[i] = True
                 pick = fresh[row]
-                r, key = fragment_keys(row[pick], gram[pick], np.where(fresh, sizes, 0), percent)
+                r, key = fragment_keys(row[pick], gram[pick], np.where(fresh, sizes, 0), percent, hot)
                 yield from batches_from((bk.signed(key), bk.signed(set_id)[r], None), schema)
 
     return apply
@@ -269,7 +310,8 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, id_co
     spark = docs.sparkSession
     ship(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    signs = texts.mapInArrow(_signatures("id", "text", width, percent), "key long, set_id long, id long")
+    common = spark.sparkContext.broadcast(common_slots(texts, width))
+    signs = texts.mapInArrow(_signatures("id", "text", width, percent, common), "key long, set_id long, id long")
     scanned = settle(signs.repartition("key").sortWithinPartitions("key", "set_id").mapInArrow(_scan_keys, "a long, b long, id long"))
     rows = scanned.where("id is not null").select(F.col("a").alias("n_shingles"), F.col("b").alias("set_id"), F.expr(f"nullif(id, {_NO_ID}L)").alias("id"))
     maybe = components(scanned.where("id is null").select("a", "b"))

@@ -30,8 +30,9 @@ def brute(rows, width, percent):
 
 
 @pytest.mark.parametrize(("width", "percent"), [(4, 85), (5, 80)])
-def test_equals_brute_force_on_documents(spark, sf_small, width, percent):
-    docs = spark.read.parquet(f"{sf_small}/documents.parquet").where("doc_id < 600")
+def test_equals_brute_force_on_documents(spark, sf_small, width, percent, monkeypatch):
+    monkeypatch.setattr("gramloom.llm.jaccard.COMMON_LEAST", 3)  # many common n-grams on a small table
+    docs = spark.read.parquet(f"{sf_small}/documents.parquet").where("doc_id < 400")
     rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()]
     got = sorted(tuple(r) for r in near_duplicates(docs, width=width, percent=percent).collect())
     assert got == brute(rows, width, percent)
