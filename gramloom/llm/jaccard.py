@@ -36,6 +36,8 @@ from gramloom.llm.frames import Forest, components, in_runs, settle, ship
 
 CUTS = 4
 BLOCK = 512
+#: N-grams of up to so many sets of a unit of work are counted by listing their pairs.
+DENSE = 32
 #: Counters of n-grams: 2 ** COUNTER_BITS; one is common from so many times the mean on, and COMMON_LEAST.
 COUNTER_BITS = 22
 COMMON_TIMES = 2
@@ -243,18 +245,27 @@ def overlaps(flat: np.ndarray, owner: np.ndarray, n: int, wide: int = 1 << 22) -
     flat, owner = flat[order], owner[order]
     at = bk.group_starts(flat)
     count = np.diff(np.append(at, len(flat)))
-    shared = np.repeat(count > 1, count)
+    each = np.repeat(count, count)
+    # n-grams of few sets: their pairs, listed
+    some = (each > 1) & (each <= DENSE)
+    first = np.repeat(at, count)[some]
+    size = each[some]
+    for lo in range(0, len(first), wide // DENSE):
+        f, c, o = first[lo : lo + wide // DENSE], size[lo : lo + wide // DENSE], owner[np.flatnonzero(some)[lo : lo + wide // DENSE]]
+        other = np.repeat(f - (np.cumsum(c) - c), c) + np.arange(int(c.sum()))
+        total += np.bincount(np.repeat(o, c) * n + owner[other], minlength=n * n).reshape(n, n)
+    # n-grams of many: products of their incidence, a stretch of the order at a time
+    shared = each > DENSE
     owner = owner[shared]
-    column = np.repeat(np.arange(int((count > 1).sum())), count[count > 1])
-    if not len(column):
-        return total.astype(np.int64)
+    many = count[count > DENSE]
+    column = np.repeat(np.arange(len(many)), many)
     step = max(1, wide // n)
-    for lo in range(0, int(column[-1]) + 1, step):
+    for lo in range(0, len(many), step):
         a, b = np.searchsorted(column, [lo, lo + step])
-        part = np.zeros((n, min(step, int(column[-1]) + 1 - lo)), np.float32)
+        part = np.zeros((n, min(step, len(many) - lo)), np.float32)
         part[owner[a:b], column[a:b] - lo] = 1
         total += part @ part.T
-    return total.astype(np.int64)
+    return total.astype(np.int32)
 
 
 def _verify(width: int, percent: int):
