@@ -31,7 +31,8 @@ SIZES = (256, 512, 1024, 2048)
 END_ID = 1
 POOL = 4096
 STEP_TOKENS = 64 * WINDOW
-_CACHE_IDS = 8_000_000
+_CACHE_IDS = 4_000_000
+_coders: dict[str, ChunkTokenizer] = {}  # of this worker process, shared by its tasks
 
 
 class ChunkTokenizer:
@@ -170,7 +171,7 @@ def _work(path: str | None, sizes: tuple[int, ...], pool: int, with_ids: bool):
             from gramloom import _tokenizer_assets
 
             where = _tokenizer_assets.path("word_bpe_49k.json")
-        coder = ChunkTokenizer(where)
+        coder = _coders.get(where) or _coders.setdefault(where, ChunkTokenizer(where))
         packer = Packer(TaskContext.get().partitionId() << 36, sizes, pool)
         held: dict[int, tuple] = {}  # rows with pieces still to place: id, ids, ids left
         row_no = 0
