@@ -31,7 +31,11 @@ SIZES = (256, 512, 1024, 2048)
 END_ID = 1
 POOL = 4096
 STEP_TOKENS = 64 * WINDOW
-_CACHE_IDS = 4_000_000
+_CACHE_IDS = 12_000_000
+_PLAIN = np.zeros(256, bool)
+_PLAIN[[c for c in range(128) if chr(c).isalnum()]] = True
+_MARK = np.zeros(256, bool)
+_MARK[[ord(c) for c in '.,;:!?)"']] = True
 _coders: dict[str, ChunkTokenizer] = {}  # of this worker process, shared by its tasks
 
 
@@ -45,46 +49,60 @@ class ChunkTokenizer:
         self._reset()
 
     def _reset(self) -> None:
-        self.slot: dict[int, int] = {}
+        self.known = np.zeros(0, np.uint64)  # sorted names, and where the ids of each are
+        self.start = np.zeros(0, np.int64)
+        self.count = np.zeros(0, np.int64)
         self.flat = np.zeros(1 << 20, np.uint32)
         self.used = 0
-        self.start = np.zeros(1 << 16, np.int64)
-        self.count = np.zeros(1 << 16, np.int64)
-
-    def _learn(self, names: list[int], texts: list[str]) -> None:
-        for name, coded in zip(names, self.tokenizer.encode_batch(texts, add_special_tokens=False), strict=True):
-            ids = coded.ids
-            s = len(self.slot)
-            if s == len(self.start):
-                self.start, self.count = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.count))
-            while self.used + len(ids) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            self.flat[self.used : self.used + len(ids)] = ids
-            self.start[s], self.count[s] = self.used, len(ids)
-            self.used += len(ids)
-            self.slot[name] = s
+
+    def _learn(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Tokenise chunks as one text, with spaces between; a token's offset tells whose it is."""
+        words = [x.decode() for x in texts]
+        coded = self.tokenizer.encode(" ".join(words), add_special_tokens=False)
+        heads = np.cumsum([0, *(len(w) + 1 for w in words[:-1])])
+        token_at = np.fromiter((o[0] for o in coded.offsets), np.int64, len(coded.ids))
+        counts = np.bincount(np.searchsorted(heads, token_at, side="right") - 1, minlength=len(words))
+        n = len(coded.ids)
+        while self.used + n > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        self.flat[self.used : self.used + n] = coded.ids
+        starts = self.used + np.cumsum(counts) - counts
+        self.used += n
+        return starts, counts
 
     def encode(self, buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all rows in turn, ids per row)."""
         if self.used > _CACHE_IDS:
             self._reset()
-        start, end, row = bk.words(buf, offsets)
-        chunk = bk.span_hash(bk.prefix_hash(buf), start, end)
-        names, at, inverse = np.unique(chunk, return_index=True, return_inverse=True)
-        named = names.tolist()
-        fresh = [i for i, x in enumerate(named) if x not in self.slot]
-        raw = buf.tobytes() if fresh else b""
-        for lo in range(0, len(fresh), 4096):
-            part = fresh[lo : lo + 4096]
-            self._learn([named[i] for i in part], [raw[start[at[i]] : end[at[i]]].decode() for i in part])
-        slots = np.array([self.slot[x] for x in named], np.int64)[inverse] if named else np.zeros(0, np.int64)
-        counts = self.count[slots]
+        start, end, row = chunks(buf, offsets)
+        names, at, inverse = np.unique(bk.span_hash(bk.prefix_hash(buf), start, end), return_index=True, return_inverse=True)
+        place = np.searchsorted(self.known, names)
+        fresh = np.flatnonzero((place == len(self.known)) | (np.append(self.known, np.uint64(0))[place] != names))
+        if len(fresh):
+            raw = buf.tobytes()
+            spans = [raw[lo:hi] for lo, hi in zip(start[at[fresh]].tolist(), end[at[fresh]].tolist(), strict=True)]
+            starts, counts = (np.concatenate(x) for x in zip(*(self._learn(spans[lo : lo + 4096]) for lo in range(0, len(spans), 4096)), strict=True))
+            self.known, self.start, self.count = (np.insert(old, place[fresh], new) for old, new in ((self.known, names[fresh]), (self.start, starts), (self.count, counts)))
+            place = np.searchsorted(self.known, names)
+        counts = self.count[place][inverse]
         ends = np.cumsum(counts)
         total = int(ends[-1]) if len(ends) else 0
-        ids = self.flat[np.repeat(self.start[slots] - (ends - counts), counts) + np.arange(total)]
+        ids = self.flat[np.repeat(self.start[place][inverse] - (ends - counts), counts) + np.arange(total)]
         return ids, np.bincount(row, weights=counts, minlength=len(offsets) - 1).astype(np.int64)
 
 
+def chunks(buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(start, end, row) of white-space-free chunks, cut also where a mark follows an ASCII letter or digit.
+
+    The tokenizer always splits there, so the ids stay the same and fewer chunks differ.
+    """
+    start, end, _ = bk.words(buf, offsets)
+    cut = np.flatnonzero(_PLAIN[buf[:-1]] & _MARK[buf[1:]]) + 1
+    cut = cut[~np.isin(cut, offsets)]
+    start, end = np.sort(np.concatenate([start, cut])), np.sort(np.concatenate([end, cut]))
+    return start, end, np.searchsorted(offsets, start, side="right") - 1
+
+
 class Packer:
     """Packs pieces (length, document, start) of one task."""
 
