@@ -34,6 +34,10 @@ STEP_TOKENS = 64 * WINDOW
 _CACHE_IDS = 12_000_000
 _PLAIN = np.zeros(256, bool)
 _PLAIN[[c for c in range(128) if chr(c).isalnum()]] = True
+#: Bytes of A-Z, a-z and the letters of U+00C0 to U+00FF; other characters have a lead byte outside.
+_LETTER = np.zeros(256, bool)
+_LETTER[[*range(65, 91), *range(97, 123), 0xC3, *range(0x80, 0xC0)]] = True
+_LETTER[[0x97, 0xB7]] = False
 _MARK = np.zeros(256, bool)
 _MARK[[ord(c) for c in '.,;:!?)"']] = True
 _coders: dict[str, ChunkTokenizer] = {}  # of this worker process, shared by its tasks
@@ -46,6 +50,9 @@ class ChunkTokenizer:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        vocabulary = self.tokenizer.get_vocab()
+        self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.closes[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
         self._reset()
 
     def _reset(self) -> None:
@@ -55,17 +62,29 @@ class ChunkTokenizer:
         self.flat = np.zeros(1 << 20, np.uint32)
         self.used = 0
 
-    def _learn(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Tokenise chunks as one text, with spaces between; a token's offset tells whose it is."""
-        words = [x.decode() for x in texts]
-        coded = self.tokenizer.encode(" ".join(words), add_special_tokens=False)
-        heads = np.cumsum([0, *(len(w) + 1 for w in words[:-1])])
-        token_at = np.fromiter((o[0] for o in coded.offsets), np.int64, len(coded.ids))
-        counts = np.bincount(np.searchsorted(heads, token_at, side="right") - 1, minlength=len(words))
-        n = len(coded.ids)
+    def _learn(self, texts: list[bytes], letters: bool) -> tuple[np.ndarray, np.ndarray]:
+        """Tokenise chunks as one text, with spaces between.
+
+        A chunk of ``letters`` is one word, so it ends with the one token that closes a word, and no
+        offsets are needed.  Else a token's offset tells whose it is.
+        """
+        joined = b" ".join(texts).decode()
+        counts = None
+        if letters:
+            ids = np.array(self.tokenizer.encode_batch_fast([joined], add_special_tokens=False)[0].ids, np.uint32)
+            closing = np.flatnonzero(self.closes[ids])
+            if len(closing) == len(texts) and closing[-1] == len(ids) - 1:
+                counts = np.diff(closing, prepend=-1)
+        if counts is None:
+            coded = self.tokenizer.encode(joined, add_special_tokens=False)
+            ids = np.array(coded.ids, np.uint32)
+            heads = np.cumsum([0, *(len(x.decode()) + 1 for x in texts[:-1])])
+            token_at = np.fromiter((o[0] for o in coded.offsets), np.int64, len(ids))
+            counts = np.bincount(np.searchsorted(heads, token_at, side="right") - 1, minlength=len(texts))
+        n = len(ids)
         while self.used + n > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-        self.flat[self.used : self.used + n] = coded.ids
+        self.flat[self.used : self.used + n] = ids
         starts = self.used + np.cumsum(counts) - counts
         self.used += n
         return starts, counts
@@ -80,8 +99,14 @@ class ChunkTokenizer:
         fresh = np.flatnonzero((place == len(self.known)) | (np.append(self.known, np.uint64(0))[place] != names))
         if len(fresh):
             raw = buf.tobytes()
-            spans = [raw[lo:hi] for lo, hi in zip(start[at[fresh]].tolist(), end[at[fresh]].tolist(), strict=True)]
-            starts, counts = (np.concatenate(x) for x in zip(*(self._learn(spans[lo : lo + 4096]) for lo in range(0, len(spans), 4096)), strict=True))
+            odd = np.concatenate([[0], np.cumsum(~_LETTER[buf])])
+            lows, highs = start[at[fresh]], end[at[fresh]]
+            starts, counts = np.zeros((2, len(fresh)), np.int64)
+            letters = odd[highs] == odd[lows]
+            for kind in (True, False):
+                of = np.flatnonzero(letters == kind)
+                for part in (of[lo : lo + 4096] for lo in range(0, len(of), 4096)):
+                    starts[part], counts[part] = self._learn([raw[lo:hi] for lo, hi in zip(lows[part].tolist(), highs[part].tolist(), strict=True)], kind)
             self.known, self.start, self.count = (np.insert(old, place[fresh], new) for old, new in ((self.known, names[fresh]), (self.start, starts), (self.count, counts)))
             place = np.searchsorted(self.known, names)
         counts = self.count[place][inverse]
