@@ -307,11 +307,11 @@ def _(spark, d):
 @register(
     "prob_backoff",
     f"""{trained()}, top AS (SELECT doc_id, pos, max(k) FILTER (c > 0 AND ext > 0) AS k0 FROM fe GROUP BY ALL)
-    SELECT doc_id, pos, round(exp(coalesce(sum(ln(0.7 * num / ext)) FILTER (ext > 0 AND k > coalesce(k0, 0)), 0)) * coalesce(max((c - 0.7) / ext) FILTER (k = k0), 1 / 256), 5) AS p
+    SELECT doc_id, pos, round(exp(coalesce(sum(ln(0.7 * num / ext)) FILTER (ext > 0 AND k > coalesce(k0, 0)), 0)) * coalesce(max((c - 0.7) / ext) FILTER (k = k0), 1 / 256), 7) AS p
     FROM fe JOIN top USING (doc_id, pos) GROUP BY doc_id, pos""",
 )
 def _(spark, d):
-    return features(spark, d).select("doc_id", F.col("pos").cast("long").alias("pos"), F.round(smooth.fold_backoff(F.col("f")), 5).alias("p"))
+    return features(spark, d).select("doc_id", F.col("pos").cast("long").alias("pos"), F.round(smooth.fold_backoff(F.col("f")), 7).alias("p"))
 
 
 PER_ORDER = [0.5, 1.0, 2.0, 4.0, 4.0]
@@ -385,7 +385,7 @@ _NODES = f"""WITH RECURSIVE {gr(3)}, {st()},
   p2 AS (SELECT ab.gram, a + b * p1.p AS p FROM ab JOIN p1 ON p1.gram = right(ab.gram, 1) WHERE k = 2),
   p3 AS (SELECT ab.gram, a + b * p2.p AS p FROM ab JOIN p2 ON p2.gram = right(ab.gram, 2) WHERE k = 3),
   ps AS (SELECT * FROM p1 UNION ALL SELECT * FROM p2 UNION ALL SELECT * FROM p3)
-SELECT i.idx::BIGINT AS idx, i.k::INT AS depth, i.gram, s.idx::BIGINT AS suf, round(log2(ps.p), 5) AS logp, round(log2(4.0 * st.num / (st.ext + 4.0 * st.num)), 5) + 0.0::DOUBLE AS log1ml,
+SELECT i.idx::BIGINT AS idx, i.k::INT AS depth, i.gram, s.idx::BIGINT AS suf, CASE WHEN log2(ps.p) > -0.000005 THEN 0.0::DOUBLE ELSE round(log2(ps.p), 5) END AS logp, round(log2(4.0 * st.num / (st.ext + 4.0 * st.num)), 5) AS log1ml,
   (CASE WHEN st.num > 0 THEN 1 + coalesce(sum(coalesce(st.num, 0)) OVER (ORDER BY i.idx ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) END)::BIGINT AS dtr
 FROM ids i LEFT JOIN ids s ON i.k > 0 AND s.k = i.k - 1 AND s.gram = right(i.gram, i.k - 1) LEFT JOIN st ON st.k = i.k AND st.ctx = i.gram LEFT JOIN ps ON ps.gram = i.gram"""
 
@@ -393,7 +393,7 @@ FROM ids i LEFT JOIN ids s ON i.k > 0 AND s.k = i.k - 1 AND s.gram = right(i.gra
 @register("compiled_nodes", _NODES)
 def _(spark, d):
     m = compiled.compile_model(grams(spark, d, 3), 3, K)
-    return m.select("idx", "depth", "gram", "suf", F.round("logp", 5).alias("logp"), (F.round("log1ml", 5) + 0.0).alias("log1ml"), "dtr")
+    return m.select("idx", "depth", "gram", "suf", F.round("logp", 5).alias("logp"), F.round("log1ml", 5).alias("log1ml"), "dtr")
 
 
 @register("compiled_toy")
@@ -837,7 +837,7 @@ def _(spark, d):
     return offs.select("doc_id", F.array_max(F.filter(marks, lambda m: m <= F.col("start_off"))).alias("mark"))
 
 
-@register("event_symbol_bigrams", "WITH x AS (SELECT event_type AS nxt, lag(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS prev FROM events) SELECT prev, nxt, count(*) AS cnt, round(count(*) / sum(count(*)) OVER (PARTITION BY prev), 6) AS p FROM x WHERE prev IS NOT NULL GROUP BY ALL")
+@register("event_symbol_bigrams", "WITH x AS (SELECT event_type AS nxt, lag(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS prev FROM events) SELECT prev, nxt, count(*) AS cnt, round(count(*) / sum(count(*)) OVER (PARTITION BY prev), 6) AS p FROM x WHERE prev IS NOT NULL GROUP BY prev, nxt")
 def _(spark, d):
     own = Window.partitionBy("user_id").orderBy("ts", "event_id")
     rows = corpus.load(spark, d, "events").select(F.col("event_type").alias("nxt"), F.lag("event_type").over(own).alias("prev")).where("prev is not null").groupBy("prev", "nxt").agg(F.count("*").alias("cnt"))
@@ -867,9 +867,9 @@ def _(spark, d):
     return corpus.load(spark, d, "orders").select(F.col("o_orderstatus").alias("nxt"), F.lag("o_orderstatus").over(own).alias("prev")).where("prev is not null").groupBy("prev", "nxt").agg(F.count("*").alias("cnt"))
 
 
-@register("lineitem_flag_sequences", "WITH x AS (SELECT l_returnflag AS nxt, lag(l_returnflag) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber) AS prev FROM lineitem) SELECT prev, nxt, count(*) AS cnt FROM x WHERE prev IS NOT NULL GROUP BY ALL")
+@register("lineitem_flag_sequences", "WITH x AS (SELECT l_returnflag AS nxt, lag(l_returnflag) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_returnflag) AS prev FROM lineitem) SELECT prev, nxt, count(*) AS cnt FROM x WHERE prev IS NOT NULL GROUP BY ALL")
 def _(spark, d):
-    own = Window.partitionBy("l_orderkey").orderBy("l_linenumber")
+    own = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_returnflag")
     return corpus.load(spark, d, "lineitem").select(F.col("l_returnflag").alias("nxt"), F.lag("l_returnflag").over(own).alias("prev")).where("prev is not null").groupBy("prev", "nxt").agg(F.count("*").alias("cnt"))
 
 
