@@ -2,9 +2,9 @@
 
 Documents that share rare lines are aligned by patience diff, and aligned common blocks go from the
 later one.  A line's holder is its first document.  Every later document that has the line is paired
-with the holder, so pairs grow with lines, never with the square of a group.  A line in more than
-``common`` of all documents is not rare: it makes a pair only together with a second shared line
-(copies of one text that fill much of the corpus stay found, lone boilerplate lines pair nobody).
+with the holder, so pairs grow with lines, never with the square of a group.  A line of a whole block's
+words makes the pair at every frequency.  A shorter one in more than ``common`` of all documents is not
+rare: it makes a pair only together with a second shared line, as alone it is no block.
 Documents with equal texts need no alignment: the later ones are one common block.
 
 The first holder of a line keeps it, so each line of the corpus stays somewhere.
@@ -25,6 +25,8 @@ from gramloom.llm.frames import settle, ship
 
 BLOCK_WORDS = 10
 COMMON = 0.02
+#: Tasks at most over which the documents aligned with one holder are dealt.
+SALTS = 64
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
@@ -141,15 +143,19 @@ def repeated_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
 
     one = signs.where(worded).join(first, "th").where("id = first").dropDuplicates(["id", "th"]).select("id", "th", "lines", "words")
     total = one.count()
-    places = one.select(F.struct("id", "th").alias("d"), F.explode(F.array_distinct(F.filter("lines", lambda x: x != 0))).alias("line"))
-    holders = places.groupBy("line").agg(F.min("d").alias("h"), F.count("*").alias("docs")).where("docs > 1")
+    kinds = F.array_distinct(F.filter(F.transform("lines", lambda x, i: F.struct(x.alias("line"), (F.get("words", i) >= block_words).alias("whole"))), lambda x: x["line"] != 0))
+    places = one.select(F.struct("id", "th").alias("d"), F.inline(kinds))
+    holders = places.groupBy("line").agg(F.min("d").alias("h"), F.count("*").alias("docs"), F.max("whole").alias("whole")).where("docs > 1")
     pairs = (
-        places.join(holders, "line").where("d <> h").groupBy("d", "h")
-        .agg(F.count("*").alias("shared"), F.max(F.col("docs") <= max(2, common * total)).alias("rare"))
-        .where("rare or shared > 1").select("d.id", "d.th", F.col("h.id").alias("h_id"), F.col("h.th").alias("h_th"))
+        places.drop("whole").join(holders, "line").where("d <> h").groupBy("d", "h")
+        .agg(F.count("*").alias("shared"), F.max(F.col("whole") | (F.col("docs") <= max(2, common * total))).alias("rare"))
+        .where("rare or shared > 1")
+        .select("d.id", "d.th", F.col("h.id").alias("h_id"), F.col("h.th").alias("h_th"), F.pmod(F.xxhash64("d.id", "d.th"), F.lit(SALTS)).alias("salt"))
     )
     earlier = one.select(F.col("id").alias("h_id"), F.col("th").alias("h_th"), F.col("lines").alias("other_lines"))
-    aligned = pairs.join(one, ["id", "th"]).join(earlier, ["h_id", "h_th"]).select("id", "th", "lines", "words", "other_lines")
+    # one holder of a line that many share: its pairs are dealt over tasks
+    earlier = pairs.select("h_id", "h_th", "salt").distinct().join(earlier, ["h_id", "h_th"])
+    aligned = pairs.join(one, ["id", "th"]).join(earlier, ["h_id", "h_th", "salt"]).select("id", "th", "lines", "words", "other_lines")
     cut = aligned.mapInArrow(_align(block_words), f"id {kind}, th long, gone array<int>").where("size(gone) > 0")
     cut = cut.groupBy("id", "th").agg(F.array_distinct(F.flatten(F.collect_set("gone"))).alias("gone"))
     return later.unionByName(cut.select("id", "th", F.lit(False).alias("all"), "gone"))
