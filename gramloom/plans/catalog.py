@@ -336,30 +336,33 @@ def _(spark, d):
 # ---- the model surface --------------------------------------------------------------------------
 
 SCORED = "doc_id % 50 = 0"
-_ALL_POS = f"{win(N, SCORED)}"
 
 
-def scored(spark: SparkSession, d: str) -> DataFrame:
-    return shared(spark, ("scored", d), lambda: smooth.features(counts.windows(corpus.load(spark, d).where(SCORED), N, "doc_id"), grams(spark, d), "doc_id", "pos"))
+def model(spark: SparkSession, d: str) -> DataFrame:
+    return shared(spark, ("model", d, N), lambda: compiled.compile_model(grams(spark, d), N, K))
 
 
-_LOG2PROB = f"WITH {gr(N)}, {st()}, {fe(N, te=_ALL_POS)} SELECT doc_id, count(*) AS chars, round(sum(log2(p)), 3) AS log2p FROM ({prob('diversity', '4::DOUBLE')}) GROUP BY doc_id"
+def scored(spark: SparkSession, d: str, where: str = SCORED) -> DataFrame:
+    return shared(spark, ("scored", d, where), lambda: smooth.features(counts.windows(corpus.load(spark, d).where(where), N, "doc_id"), grams(spark, d), "doc_id", "pos"))
 
 
-@register("score_joined_docs", _LOG2PROB)
-def _(spark, d):
-    return scored(spark, d).groupBy("doc_id").agg(F.count("*").alias("chars"), F.round(F.sum(F.log2(smooth.fold(F.col("f"), "diversity", F.lit(K)))), 3).alias("log2p"))
+def _scoring(suffix: str, where: str) -> None:
+    """Both ways to score documents; those of the training fold are scored by a model that has seen them."""
+    sql = f"WITH {gr(N)}, {st()}, {fe(N, te=win(N, where))} SELECT doc_id, count(*) AS chars, round(sum(log2(p)), 3) AS log2p FROM ({prob('diversity', '4::DOUBLE')}) GROUP BY doc_id"
 
+    @register(f"score_joined_{suffix}", sql)
+    def _(spark, d):
+        return scored(spark, d, where).groupBy("doc_id").agg(F.count("*").alias("chars"), F.round(F.sum(F.log2(smooth.fold(F.col("f"), "diversity", F.lit(K)))), 3).alias("log2p"))
 
-def model(spark: SparkSession, d: str) -> DataFrame:
-    return shared(spark, ("model", d, N), lambda: compiled.compile_model(grams(spark, d), N, K))
+    @register(f"score_compiled_{suffix}", sql)
+    def _(spark, d):
+        docs = corpus.load(spark, d).where(where)
+        got = compiled.score_compiled(docs, model(spark, d))
+        return got.join(docs.select("doc_id", F.length("text").cast("long").alias("chars")), "doc_id").select("doc_id", "chars", F.round("log2p", 3).alias("log2p"))
 
 
-@register("score_compiled_docs", _LOG2PROB)
-def _(spark, d):
-    docs = corpus.load(spark, d).where(SCORED)
-    got = compiled.score_compiled(docs, model(spark, d))
-    return got.join(docs.select("doc_id", F.length("text").cast("long").alias("chars")), "doc_id").select("doc_id", "chars", F.round("log2p", 3).alias("log2p"))
+_scoring("docs", SCORED)
+_scoring("all_docs", ALL)
 
 
 @register("hit_order_histogram", f"{trained()}, h AS (SELECT doc_id, pos, coalesce(max(k) FILTER (c > 0), 0)::INT AS hit FROM fe GROUP BY ALL) SELECT hit, count(*) AS positions, round(count(*) / sum(count(*)) OVER (), 6) AS share FROM h GROUP BY hit")
@@ -372,8 +375,8 @@ def _(spark, d):
 
 @register("backoff_stats")
 def _(spark, d):
-    """Look-ups and backoffs of the walk; backoffs never exceed characters."""
-    docs = corpus.load(spark, d).where(SCORED)
+    """Look-ups and backoffs of the walk over all documents; backoffs never exceed characters."""
+    docs = corpus.load(spark, d)
     got = compiled.score_compiled(docs, model(spark, d)).join(docs.select("doc_id", F.length("text").alias("chars")), "doc_id")
     return got.agg(F.sum("chars").alias("chars"), F.sum("lookups").alias("lookups"), F.sum("backoffs").alias("backoffs"))
 
@@ -405,7 +408,8 @@ def _(spark, d):
 
 @register("quantized_scores")
 def _(spark, d):
-    docs, m = corpus.load(spark, d).where(SCORED), model(spark, d)
+    """Entropy of the whole held-out fold by the binary places of the model's logarithms."""
+    docs, m = corpus.load(spark, d).where(TEST), model(spark, d)
     chars = docs.agg(F.sum(F.length("text")).alias("chars"))
     out = None
     for bits in (1, 2, 4, 8):
