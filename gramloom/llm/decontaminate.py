@@ -4,7 +4,8 @@ Benchmark texts are cut into overlapping windows, and all text is reduced to low
 letters and digits.  An alignment of a window of ``m`` bytes with at most ``e`` edits keeps at least
 ``m - q + 1 - q * e`` of the window's q-grams, and they lie on diagonals no more than ``e`` from where
 it starts.  So shared q-grams are counted in overlapping diagonal bands of twice the width that
-needs; regions that reach the bound are aligned in their band, all of a slice side by side.
+needs, by item and then by window; regions that reach the bound are aligned in their band, all of a
+slice side by side.
 
 The benchmark is broadcast in parts of a fixed size, one pass over the documents each; its q-grams
 are its own, so what is broadcast does not grow with the documents.
@@ -23,9 +24,13 @@ from pyspark.sql import functions as F
 from gramloom.llm import bytekit as bk
 from gramloom.llm.frames import ship
 
-Q = 12
-SPAN = 160
-EDIT_SHARE = 0.05
+Q = 8
+SPAN = 80
+#: Bytes from window to window: a passage of SPAN bytes is a window but for STRIDE / 2 edits at one end.
+STRIDE = 10
+EDIT_SHARE = 0.1
+#: Items of fewer reduced bytes are not looked for.
+LEAST = 12
 #: Characters of benchmark text in one broadcast.
 PART_CHARS = 8_000_000
 
@@ -53,11 +58,14 @@ def plain(buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 class Windows:
-    """The windows of one part of the benchmark and the table of their q-grams."""
+    """The items of one part of the benchmark, their windows and the table of their q-grams.
+
+    The windows of one item have one size, so q-grams are kept by item, and windows are told apart last.
+    """
 
     def __init__(self, items: list[tuple[int, str]], q: int, span: int, share: float) -> None:
         self.q = q
-        self.item, self.text, self.edits = [], [], []
+        self.item, self.text, size, starts = [], [], [], []
         ids = [i for i, t in items if t]
         for lo, _, buf, offsets in bk.slices(pa.array([t for _, t in items if t], pa.string()), 1 << 40):
             body, edge, _ = plain(buf, offsets)
@@ -66,17 +74,17 @@ class Windows:
                 while len(own) and own[-1] == 32:
                     own = own[:-1]
                 m = len(own)
-                if m < q:
+                if m < max(q, LEAST):
                     continue
-                starts = range(0, m - span + span // 2, span // 2) if m > span else (0,)
-                for s in {min(s, max(0, m - span)) for s in starts}:
-                    window = own[s : s + span]
-                    self.item.append(ids[lo + k])
-                    self.text.append(window)
-                    self.edits.append(max(0, min(math.floor(share * len(window)), (len(window) - q) // q)))
-        self.edits = np.array(self.edits, np.int64)
-        self.size = np.array([len(t) for t in self.text], np.int64)
+                self.item.append(ids[lo + k])
+                self.text.append(own)
+                size.append(min(m, span))
+                starts.append(sorted({min(s, max(0, m - span)) for s in range(0, max(m - span, 0) + STRIDE, STRIDE)}))
+        self.size = np.array(size, np.int64)
+        self.edits = np.maximum(0, np.minimum((share * self.size).astype(np.int64), (self.size - q) // q))
         self.bound = self.size - q + 1 - q * self.edits
+        self.start = np.array([s for own in starts for s in own], np.int64)
+        self.of = np.append(0, np.cumsum([len(own) for own in starts])).astype(np.int64)
         grams, owner, place = [], [], []
         for w, t in enumerate(self.text):
             h = bk.span_hash(bk.prefix_hash(t), slice(0, len(t) - q + 1), slice(q, len(t) + 1))
@@ -90,17 +98,17 @@ class Windows:
         self.place = np.concatenate(place)[order] if place else np.zeros(0, np.int64)
         at = bk.group_starts(gram)
         self.gram, self.begin = gram[at], np.append(at, len(gram))
-        self.sieve = np.zeros(1 << 20, bool)
-        self.sieve[(self.gram >> np.uint64(44)).astype(np.int64)] = True
+        self.sieve = np.zeros(1 << 22, bool)
+        self.sieve[(self.gram >> np.uint64(42)).astype(np.int64)] = True
 
-    def regions(self, body: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(row, window, lowest diagonal) of the bands that reach the bound."""
-        none = (np.zeros(0, np.int64),) * 3
+    def regions(self, body: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(row, item, window's start in the item, lowest diagonal) of the bands that reach the bound."""
+        none = (np.zeros(0, np.int64),) * 4
         n = len(body) - self.q + 1
         if n <= 0 or not len(self.gram):
             return none
         gram = bk.span_hash(bk.prefix_hash(body), slice(0, n), slice(self.q, n + self.q))
-        at = np.flatnonzero(self.sieve[(gram >> np.uint64(44)).astype(np.int64)])
+        at = np.flatnonzero(self.sieve[(gram >> np.uint64(42)).astype(np.int64)])
         k = np.minimum(np.searchsorted(self.gram, gram[at]), len(self.gram) - 1)
         known = self.gram[k] == gram[at]
         at, k = at[known], k[known]
@@ -110,36 +118,51 @@ class Windows:
         times = self.begin[k + 1] - self.begin[k]
         ends = np.cumsum(times)
         post = np.repeat(self.begin[k] - (ends - times), times) + np.arange(int(ends[-1]) if len(ends) else 0)
-        window, place = self.owner[post], self.place[post]
-        row = np.repeat(row, times)
-        diagonal = np.repeat(at, times) - place - edge[row] + SPAN * 4
-        need = 2 * self.edits[window] + 1
-        band = diagonal // need
+        item, place, row, at = self.owner[post], self.place[post], np.repeat(row, times), np.repeat(at, times)
+        # too few hits in row and item altogether, whatever their diagonals: counted by a hash of the pair
+        pair = (row * len(self.item) + item) & ((1 << 24) - 1)
+        enough = np.bincount(pair, minlength=1)[pair] >= self.bound[item] if len(pair) else np.zeros(0, bool)
+        item, place, row, at = item[enough], place[enough], row[enough], at[enough]
+        band = (at - place - edge[row]) // (2 * self.edits[item] + 1)
         # band b and the one before it both hold the diagonal, as bands are two steps wide
-        row, window, place = (np.concatenate([x, x]) for x in (row, window, place))
+        row, item, place = (np.concatenate([x, x]) for x in (row, item, place))
         band = np.concatenate([band, band - 1])
-        order = np.lexsort((place, band, window, row))
-        row, window, band, place = row[order], window[order], band[order], place[order]
-        distinct = bk.group_starts(row, window, band, place)
-        row, window, band = row[distinct], window[distinct], band[distinct]
-        first = bk.group_starts(row, window, band)
+        pair = ((row * len(self.item) + item) * 1_000_003 + band) & ((1 << 24) - 1)
+        enough = np.bincount(pair, minlength=1)[pair] >= self.bound[item] if len(pair) else np.zeros(0, bool)
+        row, item, place, band = row[enough], item[enough], place[enough], band[enough]
+        order = np.lexsort((place, band, item, row))
+        row, item, band, place = row[order], item[order], band[order], place[order]
+        distinct = bk.group_starts(row, item, band, place)
+        row, item, band, place = row[distinct], item[distinct], band[distinct], place[distinct]
+        first = bk.group_starts(row, item, band)
         count = np.diff(np.append(first, len(row)))
-        row, window, band = row[first], window[first], band[first]
-        ok = count >= self.bound[window]
-        return row[ok], window[ok], band[ok] * (2 * self.edits[window[ok]] + 1) - SPAN * 4
+        group = np.repeat(np.arange(len(first)), count)
+        row, item, band = row[first], item[first], band[first]
+        # the places of each group in each window of its item
+        wide = max((len(t) for t in self.text), default=0) + 1
+        g = np.flatnonzero(count >= self.bound[item])
+        times = self.of[item[g] + 1] - self.of[item[g]]
+        ends = np.cumsum(times)
+        start = self.start[np.repeat(self.of[item[g]] - (ends - times), times) + np.arange(int(ends[-1]) if len(ends) else 0)]
+        g = np.repeat(g, times)
+        keys = group * wide + place
+        held = np.searchsorted(keys, g * wide + start + self.size[item[g]] - self.q, side="right") - np.searchsorted(keys, g * wide + start)
+        ok = held >= self.bound[item[g]]
+        g, start = g[ok], start[ok]
+        return row[g], item[g], start, band[g] * (2 * self.edits[item[g]] + 1) + start
 
 
-def banded(window: np.ndarray, bodies: np.ndarray, low: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """(least edits, end column) of aligning ``window`` inside each row of ``bodies``.
+def banded(windows: np.ndarray, bodies: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """(least edits, end column) of aligning each row of ``windows`` inside the same row of ``bodies``.
 
     Only diagonals low .. low + width - 1 are looked at.  Row i of ``bodies`` holds the document's bytes
     from its lowest diagonal on, -1 outside of the document; start and end in the document are free.
     """
-    n, m = len(bodies), len(window)
+    n, m = windows.shape
     step = np.arange(width)
     last = np.zeros((n, width), np.int32)  # free start
     for i in range(m):
-        match = bodies[:, i : i + width] != window[i]
+        match = bodies[:, i : i + width] != windows[:, i : i + 1]
         outside = bodies[:, i : i + width] < 0
         now = last + match
         now[outside] = last[outside] + 1
@@ -158,25 +181,25 @@ def _work(shared):
             ids = batch.column("id")
             for lo, _, buf, offsets in bk.slices(batch.column("text")):
                 body, edge, origin = plain(buf, offsets)
-                row, window, low = windows.regions(body, edge)
+                row, item, start, low = windows.regions(body, edge)
                 out: dict[tuple[int, int], tuple] = {}
-                for w in np.unique(window):
-                    pick = np.flatnonzero(window == w)
-                    e, m = int(windows.edits[w]), int(windows.size[w])
+                for m in np.unique(windows.size[item]).tolist():  # windows of one size have one bound
+                    pick = np.flatnonzero(windows.size[item] == m)
+                    e = int(windows.edits[item[pick[0]]])
                     width = 2 * (2 * e + 1)
                     for part in np.array_split(pick, len(pick) // 512 + 1):
                         at = low[part][:, None] + np.arange(m + width)
                         size = np.diff(edge)[row[part]][:, None]
                         inside = (at >= 0) & (at < size)
                         bodies = np.where(inside, body[np.clip(at + edge[row[part]][:, None], 0, len(body) - 1)].astype(np.int16), -1)
-                        edits, end = banded(windows.text[w], bodies, low[part], width)
+                        edits, end = banded(np.stack([windows.text[w][s : s + m] for w, s in zip(item[part], start[part], strict=True)]), bodies, width)
                         for i, cost, d in zip(part, edits.tolist(), end.tolist(), strict=True):
                             if cost <= e:
                                 r = int(row[i])
                                 n = int(edge[r + 1] - edge[r])
                                 s, t = max(0, min(int(low[i]) + d, n - 1)), max(1, min(int(low[i]) + d + m, n))
                                 begin, stop = int(origin[edge[r] + s] - offsets[r]), int(origin[edge[r] + t - 1] - offsets[r]) + 1
-                                key = (r, windows.item[w])
+                                key = (r, windows.item[item[i]])
                                 old = out.get(key)
                                 out[key] = (cost, begin, stop) if old is None else (min(cost, old[0]), min(begin, old[1]), max(stop, old[2]))
                 if out:
@@ -192,10 +215,11 @@ def _work(shared):
 def contaminated(docs: DataFrame, benchmark: DataFrame, *, q: int = Q, span: int = SPAN, share: float = EDIT_SHARE, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
     """(id_col, item_id, edits, start, stop) of each document and benchmark item that overlap.
 
-    A document overlaps an item if a window of the item (``span`` bytes of reduced text, or the whole
-    item if it is shorter) lies in it with at most ``share`` of its bytes edited.  start and stop are
+    A document overlaps an item if a window of the item (``span`` bytes of reduced text, one every
+    STRIDE bytes, or the whole item if it is shorter) lies in it with at most ``share`` of its bytes
+    edited, so a verbatim passage of ``span`` bytes is found wherever in the item it starts.  start and stop are
     UTF-8 byte places that hold all such windows; edits is the least of them.  Null and empty texts
-    overlap nothing, nor do items of under ``q`` reduced bytes or with a null id.  Rows with a null id
+    overlap nothing, nor do items of under LEAST (or ``q``) reduced bytes or with a null id.  Rows with a null id
     are reported with a null id; repeated rows are reported each.  Empty tables give no rows.
     """
     spark = docs.sparkSession

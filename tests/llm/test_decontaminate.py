@@ -25,3 +25,24 @@ def test_base_rule_and_counts(spark):
     assert got[1]["base_failed"] and got[1]["n_words"] == 90 and got[1]["n_repeat_words"] == 90
     assert got[2]["kept"] and (got[2]["n_symbols"], got[2]["n_dup_lines"], got[2]["n_words"]) == (2, 1, 86)
     assert not got[3]["kept"] and not got[4]["kept"]
+
+
+def test_passages_of_items_at_every_offset(spark):
+    item = prose(21, 70)[:384]
+    rows, want = [], set()
+    for length in (80, 97, 190):
+        for at in range(0, 384 - length + 1, 7 if length > 80 else 1):
+            rows.append((len(rows), prose(1000 + at, 12) + " " + item[at : at + length] + " " + prose(3000 + at, 12)))
+            want.add(rows[-1][0])
+    rows.append((10_000, prose(5, 400)))
+    got = contaminated(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(7, item)], "item_id long, text string")).collect()
+    assert {r["doc_id"] for r in got} == want
+
+
+def test_short_item_with_one_word_replaced(spark):
+    item = prose(31, 30)[:80]
+    words = item.split()
+    k = next(k for k, w in enumerate(words) if len(w) == 8)
+    words[k] = "zyxwvuts"
+    got = contaminated(spark.createDataFrame([(1, prose(2, 50) + " " + " ".join(words) + " " + prose(3, 50))], "doc_id long, text string"), spark.createDataFrame([(7, item)], "item_id long, text string")).collect()
+    assert [(r["doc_id"], r["edits"]) for r in got] == [(1, 8)]
