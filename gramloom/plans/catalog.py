@@ -784,6 +784,51 @@ def _(spark, d):
     return out
 
 
+@register(
+    "low_entropy_all_docs",
+    f"""WITH {gr(N, ALL)}, {st()}, {fe(N, te=win(N, ALL))}, lo AS (SELECT doc_id, pos, k, c - 1 AS c, ext - 1 AS ext, num - (c = 1)::INT AS num FROM fe), pr AS ({prob('diversity', '4::DOUBLE', src='lo')}),
+    b AS (SELECT doc_id, avg(-log2(p)) AS bits FROM pr GROUP BY doc_id), z AS (SELECT *, (bits - avg(bits) OVER ()) / stddev_samp(bits) OVER () AS z FROM b) SELECT doc_id, round(bits, 5) AS bits, round(z, 4) AS z FROM z""",
+)
+def _(spark, d):
+    """Every document at every position, by a model of all documents without the position itself."""
+    f = smooth.features(counts.windows(corpus.load(spark, d), N, "doc_id"), grams(spark, d, N, ALL), "doc_id", "pos")
+    bits = f.groupBy("doc_id").agg(F.avg(-F.log2(smooth.fold(smooth.leave_one_out(F.col("f")), "diversity", F.lit(K)))).alias("bits")).persist()
+    of = bits.agg(F.avg("bits").alias("m"), F.stddev_samp("bits").alias("s"))
+    return bits.crossJoin(F.broadcast(of)).select("doc_id", F.round("bits", 5).alias("bits"), F.round((F.col("bits") - F.col("m")) / F.col("s"), 4).alias("z"))
+
+
+@register(
+    "benchmark_overlap_all_docs",
+    f"""WITH {gr(8, ALL, 'gr', 'benchmark', 'text', 'item_id')}, {st()}, {fe(8, te=win(8, ALL))}
+    SELECT doc_id, round(avg(-log2(p)), 5) AS bits FROM ({prob('diversity', '4::DOUBLE')}) GROUP BY doc_id""",
+)
+def _(spark, d):
+    g = shared(spark, ("benchmark", d, 8), lambda: counts.count_grams(corpus.load(spark, d, "benchmark"), 8))
+    f = smooth.features(counts.windows(corpus.load(spark, d), 8, "doc_id"), g, "doc_id", "pos")
+    return f.groupBy("doc_id").agg(F.round(F.avg(-F.log2(smooth.fold(F.col("f"), "diversity", F.lit(K)))), 5).alias("bits"))
+
+
+#: An eighth of the documents by a hash, as the ids of one source may share their last digits.
+HELD = "left(md5(concat(doc_id, '')), 1) IN ('0', '1')"
+
+
+@register(
+    "adapt_by_source_held_out",
+    f"""WITH {gr(4, "source <> 'src3'", 'gr')}, {gr(4, f"source <> 'src3' OR NOT {HELD}", 'ga')}, {st()}, {st('ga', 'sa')},
+    te AS (SELECT * FROM ({win(4, f"source = 'src3' AND {HELD}")})), {fe(4, te='SELECT * FROM te')}, {fe(4, 'ga', 'sa', 'SELECT * FROM te').replace('fe AS', 'fa AS', 1)}
+    SELECT 'before' AS model, count(*) AS positions, round(avg(-log2(p)), 5) AS entropy FROM ({prob('diversity', '4::DOUBLE')}) UNION ALL SELECT 'after', count(*), round(avg(-log2(p)), 5) FROM ({prob('diversity', '4::DOUBLE', src='fa')})""",
+)
+def _(spark, d):
+    """Held-out documents of the source, which neither model has seen."""
+    old, new = grams(spark, d, 4, "source <> 'src3'"), grams(spark, d, 4, f"source = 'src3' AND NOT {HELD}")
+    te = counts.windows(corpus.load(spark, d).where(f"source = 'src3' AND {HELD}"), 4, "doc_id")
+    out = None
+    for name, g in (("before", old), ("after", counts.merge(old, new))):
+        rows = smooth.features(te, g, "doc_id", "pos").agg(F.lit(name).alias("model"), F.count("*").alias("positions"), F.round(F.avg(-F.log2(smooth.fold(F.col("f"), "diversity", F.lit(K)))), 5).alias("entropy"))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
 _TOKENS = "SELECT doc_id, unnest(t[:-2]) AS a, unnest(t[2:]) AS b FROM (SELECT doc_id, string_split(text, ' ') AS t FROM documents WHERE doc_id % 10 <> 0)"
 
 

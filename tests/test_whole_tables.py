@@ -38,3 +38,17 @@ def test_walk_and_quantised_entropy_cover_their_documents(spark, sf_tiny):
     held = [r for r in rows_of(spark, sf_tiny, "score_joined_all_docs") if r[1] % 10 == 0]
     fine = {r.bits: r.entropy for r in catalog.QUERIES["quantized_scores"](spark, sf_tiny).collect()}
     assert abs(fine[8] + sum(r[2] for r in held) / sum(r[0] for r in held)) < 0.01
+
+
+@pytest.mark.parametrize("name", ["low_entropy_all_docs", "benchmark_overlap_all_docs"])
+def test_every_document_is_judged(spark, sf_tiny, name):
+    got = rows_of(spark, sf_tiny, name)
+    assert len(got) == 200 and near(got, rows_of_sql(sf_tiny, name))
+
+
+def test_adapted_model_has_not_seen_its_test_documents(spark, sf_tiny):
+    got = rows_of(spark, sf_tiny, "adapt_by_source_held_out")
+    assert len(got) == 2 and got[0][2] > 0 and near(got, rows_of_sql(sf_tiny, "adapt_by_source_held_out"))
+    docs = spark.read.parquet(f"{sf_tiny}/documents.parquet").where("source = 'src3'")
+    held = docs.where(catalog.HELD).count()
+    assert 0 < held < docs.count()
