@@ -684,6 +684,30 @@ def _(spark, d):
     return first.select("k", F.explode(F.filter(marks, lambda s: s >= F.col("off"))).alias("size")).groupBy("k", "size").agg(F.count("*").alias("types"))
 
 
+_MARKS = """t AS (SELECT sum(length(text))::BIGINT AS n FROM documents),
+    c AS (SELECT mark FROM (SELECT b * (10 ** e)::BIGINT AS mark FROM (SELECT unnest([1, 2, 5]) AS b), (SELECT unnest(range(4, 17)) AS e)), t WHERE mark <= n UNION SELECT n FROM t)"""
+
+
+def whole_marks(docs: DataFrame) -> list[int]:
+    """Checkpoints up to the measured total of characters, and the total itself."""
+    total = docs.agg(F.sum(F.length("text").cast("long"))).first()[0] or 0
+    return sorted({*heldout.checkpoints(total), total})
+
+
+@register(
+    "type_growth_whole",
+    f"""WITH {_MARKS}, of AS (SELECT doc_id, text, (coalesce(sum(length(text)) OVER (ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::BIGINT AS so FROM documents),
+    f AS (SELECT k, gram, min(off) AS off FROM (SELECT off, k::INT AS k, right(w, k::INT) AS gram FROM (SELECT so + pos + 1 AS off, w, unnest(range(1, length(w) + 1)) AS k FROM ({win(N, 'true', 'so', 'of')}))) GROUP BY ALL)
+    SELECT k, mark AS size, count(*) AS types FROM f, c WHERE off <= mark GROUP BY ALL""",
+)
+def _(spark, d):
+    docs = corpus.load(spark, d)
+    pos = heldout.stream(docs, N).select("off", "w", F.explode(F.sequence(F.lit(1), F.length("w"))).alias("k"))
+    first = pos.groupBy("k", F.expr("right(w, k)").alias("gram")).agg(F.min("off").alias("off"))
+    marks = F.array(*[F.lit(s).cast("long") for s in whole_marks(docs)])
+    return first.select("k", F.explode(F.filter(marks, lambda s: s >= F.col("off"))).alias("size")).groupBy("k", "size").agg(F.count("*").alias("types"))
+
+
 # ---- applications -------------------------------------------------------------------------------
 
 
@@ -886,6 +910,17 @@ def _(spark, d):
     return offs.select("doc_id", F.array_max(F.filter(marks, lambda m: m <= F.col("start_off"))).alias("mark"))
 
 
+@register(
+    "asof_checkpoint_whole",
+    f"""WITH {_MARKS}, z AS (SELECT mark FROM c UNION SELECT 0), of AS (SELECT doc_id, (coalesce(sum(length(text)) OVER (ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::BIGINT AS so FROM documents)
+    SELECT doc_id, mark FROM of ASOF JOIN z ON of.so >= z.mark""",
+)
+def _(spark, d):
+    docs = corpus.load(spark, d).select("doc_id", "text")
+    marks = F.array(*[F.lit(m).cast("long") for m in [0, *whole_marks(docs)]])
+    return corpus.with_offsets(docs).select("doc_id", F.array_max(F.filter(marks, lambda m: m <= F.col("start_off"))).alias("mark"))
+
+
 @register("event_symbol_bigrams", "WITH x AS (SELECT event_type AS nxt, lag(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS prev FROM events) SELECT prev, nxt, count(*) AS cnt, round(count(*) / sum(count(*)) OVER (PARTITION BY prev), 6) AS p FROM x WHERE prev IS NOT NULL GROUP BY prev, nxt")
 def _(spark, d):
     own = Window.partitionBy("user_id").orderBy("ts", "event_id")

@@ -52,3 +52,17 @@ def test_adapted_model_has_not_seen_its_test_documents(spark, sf_tiny):
     docs = spark.read.parquet(f"{sf_tiny}/documents.parquet").where("source = 'src3'")
     held = docs.where(catalog.HELD).count()
     assert 0 < held < docs.count()
+
+
+@pytest.mark.parametrize("name", ["type_growth_whole", "asof_checkpoint_whole"])
+def test_checkpoints_reach_the_total(spark, sf_tiny, name):
+    got = rows_of(spark, sf_tiny, name)
+    assert got == rows_of_sql(sf_tiny, name)
+    if name == "type_growth_whole":
+        assert max(r[1] for r in got) == 485_088
+
+
+def test_checkpoints_pass_two_million(spark, sf_small):
+    docs = spark.read.parquet(f"{sf_small}/documents.parquet")
+    assert catalog.whole_marks(docs)[-2:] == [2_000_000, 2_409_870]
+    assert catalog.whole_marks(docs.unionByName(docs).unionByName(docs))[-2:] == [5_000_000, 7_229_610]
