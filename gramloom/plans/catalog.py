@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -156,33 +157,33 @@ def _(spark, d):
 
 
 @register("gram_counts_topk", f"WITH {gr(N)} SELECT k, gram, cnt, rank FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY cnt DESC, gram)::INT AS rank FROM gr) WHERE rank <= 20")
-def _(spark, d):
+def _(spark, d, where=TRAIN):
     top = Window.partitionBy("k").orderBy(F.desc("cnt"), "gram")
-    return grams(spark, d).withColumn("rank", F.row_number().over(top)).where("rank <= 20")
+    return grams(spark, d, N, where).withColumn("rank", F.row_number().over(top)).where("rank <= 20")
 
 
 @register("context_stats", f"WITH {gr(N)}, {st()} SELECT k, ctx, ext, num, round(ext / (ext + {K} * num), 6) AS weight FROM st WHERE ext >= 100")
-def _(spark, d):
-    rows = counts.context_stats(grams(spark, d)).where("ext >= 100")
+def _(spark, d, where=TRAIN, least=100):
+    rows = counts.context_stats(grams(spark, d, N, where)).where(F.col("ext") >= least)
     return rows.select("k", "ctx", "ext", "num", F.round(F.col("ext") / (F.col("ext") + K * F.col("num")), 6).alias("weight"))
 
 
 @register("count_vs_ext_gap", f"WITH {gr(N)}, {st()} SELECT gr.k, sum(cnt - coalesce(ext, 0))::BIGINT AS gap, count(*) FILTER (cnt <> coalesce(ext, 0)) AS contexts FROM gr LEFT JOIN st ON st.k = gr.k AND st.ctx = gr.gram WHERE gr.k < {N} GROUP BY gr.k")
-def _(spark, d):
-    g = grams(spark, d)
+def _(spark, d, where=TRAIN):
+    g = grams(spark, d, N, where)
     rows = g.where(F.col("k") < N).join(counts.context_stats(g).withColumnRenamed("ctx", "gram"), ["k", "gram"], "left")
     gap = F.col("cnt") - F.coalesce("ext", F.lit(0))
     return rows.groupBy("k").agg(F.sum(gap).alias("gap"), F.sum((gap != 0).cast("long")).alias("contexts"))
 
 
 @register("extensions_of_context", f"WITH {gr(N)} SELECT right(gram, 1) AS ch, cnt FROM gr WHERE k = 3 AND left(gram, 2) = 'th'")
-def _(spark, d):
-    return counts.extensions(grams(spark, d), "th")
+def _(spark, d, where=TRAIN):
+    return counts.extensions(grams(spark, d, N, where), "th")
 
 
 @register("prune_min_count", f"WITH {gr(N)} SELECT t AS least, k, count(*) AS types, sum(cnt)::BIGINT AS tokens FROM gr, (SELECT unnest([1, 2, 4, 8]) AS t) WHERE cnt >= t GROUP BY ALL")
-def _(spark, d):
-    g = grams(spark, d)
+def _(spark, d, where=TRAIN):
+    g = grams(spark, d, N, where)
     out = None
     for t in (1, 2, 4, 8):
         rows = counts.prune(g, t).groupBy(F.lit(t).alias("least"), "k").agg(F.count("*").alias("types"), F.sum("cnt").alias("tokens"))
@@ -191,8 +192,8 @@ def _(spark, d):
 
 
 @register("scale_counts_global", f"WITH {gr(N)} SELECT k, count(*) AS types, sum(cnt // 2)::BIGINT AS tokens FROM gr WHERE cnt >= 2 GROUP BY k")
-def _(spark, d):
-    return counts.scale(grams(spark, d)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
+def _(spark, d, where=TRAIN):
+    return counts.scale(grams(spark, d, N, where)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
 
 
 @register(
@@ -200,8 +201,8 @@ def _(spark, d):
     f"""WITH {gr(N)}, h AS (SELECT *, greatest(0, ceil(log2((max(cnt) OVER (PARTITION BY k, left(gram, k - 1)) + 1) / 256.0)))::INT AS h FROM gr)
     SELECT k, count(*) AS types, sum(cnt >> h)::BIGINT AS tokens FROM h WHERE cnt >> h > 0 GROUP BY k""",
 )
-def _(spark, d):
-    return counts.scale_local(grams(spark, d)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
+def _(spark, d, where=TRAIN):
+    return counts.scale_local(grams(spark, d, N, where)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
 
 
 @register(
@@ -211,9 +212,9 @@ def _(spark, d):
     o AS (SELECT k, gram, sum(cnt) AS cnt FROM (SELECT * FROM l UNION ALL SELECT * FROM s) GROUP BY ALL)
     SELECT 'ignore' AS left_edge, k::INT AS k, count(*) AS types, sum(cnt)::BIGINT AS total FROM l GROUP BY ALL UNION ALL SELECT 'online', k::INT, count(*), sum(cnt)::BIGINT FROM o GROUP BY ALL""",
 )
-def _(spark, d):
-    g = grams(spark, d)
-    counted = counts.count_windows(corpus.load(spark, d).where(TRAIN), N)
+def _(spark, d, where=TRAIN):
+    g = grams(spark, d, N, where)
+    counted = counts.count_windows(corpus.load(spark, d).where(where), N)
 
     def total(rows: DataFrame, name: str) -> DataFrame:
         return rows.groupBy(F.lit(name).alias("left_edge"), "k").agg(F.count("*").alias("types"), F.sum("cnt").alias("total"))
@@ -249,8 +250,8 @@ _PART = "CASE WHEN {o} > 0 THEN {o} * ln({o} * n / ({r} * {s})) ELSE 0 END"
     SELECT gram, cnt, round(log2(a * n / (h * t)), 5) AS pmi, round(2 * ({_PART.format(o="a", r="h", s="t")} + {_PART.format(o="b", r="h", s="(n - t)")} + {_PART.format(o="c", r="(n - h)", s="t")} + {_PART.format(o="d", r="(n - h)", s="(n - t)")}), 3) AS llr,
       round(n * (a * d - b * c) * (a * d - b * c) / (h * t * (n - h) * (n - t)), 3) AS chi2 FROM q""",
 )
-def _(spark, d):
-    rows = counts.collocations(grams(spark, d, 3), 3).where("cnt >= 50")
+def _(spark, d, where=TRAIN, least=50):
+    rows = counts.collocations(grams(spark, d, 3, where), 3).where(F.col("cnt") >= least)
     return rows.select("gram", "cnt", F.round("pmi", 5).alias("pmi"), F.round("llr", 3).alias("llr"), F.round("chi2", 3).alias("chi2"))
 
 
@@ -394,8 +395,8 @@ FROM ids i LEFT JOIN ids s ON i.k > 0 AND s.k = i.k - 1 AND s.gram = right(i.gra
 
 
 @register("compiled_nodes", _NODES)
-def _(spark, d):
-    m = compiled.compile_model(grams(spark, d, 3), 3, K)
+def _(spark, d, where=TRAIN):
+    m = compiled.compile_model(grams(spark, d, 3, where), 3, K)
     return m.select("idx", "depth", "gram", "suf", F.round("logp", 5).alias("logp"), F.round("log1ml", 5).alias("log1ml"), "dtr")
 
 
@@ -634,18 +635,18 @@ def _(spark, d):
 
 
 @register("count_of_counts", f"WITH {gr(N)} SELECT k, least(cnt, 10) AS cnt, count(*) AS nodes FROM gr GROUP BY ALL")
-def _(spark, d):
-    return grams(spark, d).groupBy("k", F.least("cnt", F.lit(10)).cast("long").alias("cnt")).agg(F.count("*").alias("nodes"))
+def _(spark, d, where=TRAIN):
+    return grams(spark, d, N, where).groupBy("k", F.least("cnt", F.lit(10)).cast("long").alias("cnt")).agg(F.count("*").alias("nodes"))
 
 
 @register("counter_widths", f"WITH {gr(N)} SELECT k, (CASE WHEN cnt <= 127 THEN 8 WHEN cnt <= 32767 THEN 16 WHEN cnt <= 2147483647 THEN 32 ELSE 64 END)::INT AS bits, count(*) AS nodes FROM gr GROUP BY ALL")
-def _(spark, d):
-    return grams(spark, d).groupBy("k", trie.width(F.col("cnt")).alias("bits")).agg(F.count("*").alias("nodes"))
+def _(spark, d, where=TRAIN):
+    return grams(spark, d, N, where).groupBy("k", trie.width(F.col("cnt")).alias("bits")).agg(F.count("*").alias("nodes"))
 
 
 @register("terminal_sharing", f"WITH {gr(N)}, {st()}, t AS (SELECT gr.cnt FROM gr ANTI JOIN st ON st.k = gr.k AND st.ctx = gr.gram) SELECT b AS bound, count(*) AS terminals, count(*) FILTER (cnt <= b) AS sharing, count(DISTINCT cnt) FILTER (cnt <= b) AS objects FROM t, (SELECT unnest([1, 3, 127, 255]) AS b) GROUP BY b")
-def _(spark, d):
-    t = trie.node_census(grams(spark, d)).where("kind = 'terminal'").select("cnt").persist()
+def _(spark, d, where=TRAIN):
+    t = trie.node_census(grams(spark, d, N, where)).where("kind = 'terminal'").select("cnt").persist()
     bounds = spark.createDataFrame([(b,) for b in (1, 3, 127, 255)], "bound int")
     low = F.col("cnt") <= F.col("bound")
     return t.crossJoin(F.broadcast(bounds)).groupBy("bound").agg(F.count("*").alias("terminals"), F.sum(low.cast("long")).alias("sharing"), F.count_distinct(F.when(low, F.col("cnt"))).alias("objects"))
@@ -657,8 +658,8 @@ _CENSUS = f"""WITH {gr(N)}, {st()}, nd AS (SELECT gr.k, gr.gram, gr.cnt, coalesc
 
 
 @register("node_census", f"{_CENSUS} SELECT k, kind, (CASE WHEN kind = 'chain' THEN len ELSE 0 END)::INT AS chain, count(*) AS nodes FROM ce GROUP BY ALL")
-def _(spark, d):
-    return trie.node_census(grams(spark, d)).groupBy("k", "kind", "chain").agg(F.count("*").alias("nodes"))
+def _(spark, d, where=TRAIN):
+    return trie.node_census(grams(spark, d, N, where)).groupBy("k", "kind", "chain").agg(F.count("*").alias("nodes"))
 
 
 @register(
@@ -667,8 +668,8 @@ def _(spark, d):
     SELECT scheme, sum(b)::BIGINT AS bytes FROM (SELECT unnest(['dense_arrays', 'fixed_64', 'unfolded_width', 'shared_terminals', 'chains', 'scaled_16', 'text_pointers', 'compiled']) AS scheme,
       unnest([1040, 16 + num * 6, 8 + w + num * 6, CASE WHEN kind = 'terminal' AND cnt <= 255 THEN 0 ELSE 8 + w + num * 6 END, CASE WHEN kind = 'chain' THEN 2 WHEN kind = 'terminal' AND cnt <= 255 THEN 0 ELSE 8 + w + num * 6 END, 10 + num * 6, CASE WHEN kind = 'chain' THEN 0 ELSE 24 END, 18]) AS b FROM w) GROUP BY scheme""",
 )
-def _(spark, d):
-    return trie.storage(trie.node_census(grams(spark, d)))
+def _(spark, d, where=TRAIN):
+    return trie.storage(trie.node_census(grams(spark, d, N, where)))
 
 
 @register(
@@ -857,8 +858,8 @@ _TOKENS = "SELECT doc_id, unnest(t[:-2]) AS a, unnest(t[2:]) AS b FROM (SELECT d
 
 
 @register("token_ngrams", f"WITH x AS ({_TOKENS}) SELECT count(*) AS tokens, count(DISTINCT a || ' ' || b) AS types, count(DISTINCT a) AS contexts FROM x")
-def _(spark, d):
-    t = corpus.load(spark, d).where(TRAIN).select(F.split("text", " ").alias("t")).where("size(t) > 1")
+def _(spark, d, where=TRAIN):
+    t = corpus.load(spark, d).where(where).select(F.split("text", " ").alias("t")).where("size(t) > 1")
     pairs = t.select(F.explode(F.arrays_zip(F.expr("slice(t, 1, size(t) - 1)").alias("a"), F.expr("slice(t, 2, size(t) - 1)").alias("b"))).alias("x")).select("x.a", "x.b")
     return pairs.groupBy("a", "b").agg(F.count("*").alias("c")).agg(F.sum("c").alias("tokens"), F.count("*").alias("types"), F.count_distinct("a").alias("contexts"))
 
@@ -957,6 +958,21 @@ def _(spark, d):
     return corpus.load(spark, d, "lineitem").select(F.col("l_returnflag").alias("nxt"), F.lag("l_returnflag").over(own).alias("prev")).where("prev is not null").groupBy("prev", "nxt").agg(F.count("*").alias("cnt"))
 
 
+# ---- counts and censuses of all documents ----------------------------------------------------------
+
+#: Queries that hold no document out; their own names keep to the training fold, as their SQL does.
+CENSUSES = (
+    "gram_counts_topk", "context_stats", "count_vs_ext_gap", "extensions_of_context", "prune_min_count", "scale_counts_global", "scale_counts_local", "exclusion_counts",
+    "compiled_nodes", "collocations", "count_of_counts", "counter_widths", "terminal_sharing", "node_census", "storage_ablation", "token_ngrams",
+)
+#: Least counts of a row, which the queries over all documents do not have.
+CUTS = {"context_stats": " WHERE ext >= 100", "collocations": " AND g.cnt >= 50"}
+
+for _name in CENSUSES:
+    _all = {"where": ALL} | ({"least": 1} if _name in CUTS else {})
+    register(f"{_name}_all", ORACLES[_name].replace(TRAIN, ALL).replace(CUTS.get(_name, "\0"), ""))(partial(QUERIES[_name], **_all))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(n, parameter, samples, entropy): held-out cross-entropy of the trained model by order and K."""
     rows = smooth.grid(features(spark, sf_dir), "diversity", smooth.GRID, list(range(1, N + 1)))

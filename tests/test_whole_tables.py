@@ -66,3 +66,18 @@ def test_checkpoints_pass_two_million(spark, sf_small):
     docs = spark.read.parquet(f"{sf_small}/documents.parquet")
     assert catalog.whole_marks(docs)[-2:] == [2_000_000, 2_409_870]
     assert catalog.whole_marks(docs.unionByName(docs).unionByName(docs))[-2:] == [5_000_000, 7_229_610]
+
+
+@pytest.mark.parametrize("name", catalog.CENSUSES)
+def test_censuses_of_all_documents_equal_their_sql(spark, sf_tiny, name):
+    assert "doc_id % 10" not in catalog.ORACLES[f"{name}_all"] and "ext >= 100" not in catalog.ORACLES[f"{name}_all"] and "g.cnt >= 50" not in catalog.ORACLES[f"{name}_all"]
+    got = rows_of(spark, sf_tiny, f"{name}_all")
+    assert got and near(got, rows_of_sql(sf_tiny, f"{name}_all"))
+
+
+def test_no_gram_or_context_is_left_out(spark, sf_tiny):
+    types = {r.k: r.types for r in catalog.QUERIES["gram_totals"](spark, sf_tiny).collect()}
+    assert catalog.QUERIES["collocations_all"](spark, sf_tiny).count() == types[3]
+    nodes = catalog.QUERIES["count_of_counts_all"](spark, sf_tiny).groupBy("k").sum("nodes").collect()
+    assert {r.k: r[1] for r in nodes} == types
+    assert catalog.QUERIES["context_stats_all"](spark, sf_tiny).agg({"num": "sum"}).first()[0] == sum(types.values())
