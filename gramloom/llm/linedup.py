@@ -3,7 +3,8 @@
 Documents that share rare lines are aligned by patience diff, and aligned common blocks go from the
 later one.  A line's holder is its first document.  Every later document that has the line is paired
 with the holder, so pairs grow with lines, never with the square of a group.  A line of a whole block's
-words makes the pair at every frequency.  A shorter one in more than ``common`` of all documents is not
+words makes the pair at every frequency, and so does a run of shorter lines that reaches them: the
+document is paired with the first that has the run.  A shorter line in more than ``common`` of all documents is not
 rare: it makes a pair only together with a second shared line, as alone it is no block.
 Documents with equal texts need no alignment: the later ones are one common block.
 
@@ -92,7 +93,33 @@ def common_blocks(later: list[int], earlier: list[int], words: list[int], least:
     return gone
 
 
-def _signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def line_runs(line: np.ndarray, words: np.ndarray, row: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """(row, hash) of the shortest runs of two lines or more that start or end at a line and have ``least`` words.
+
+    Every line of a common block of ``least`` words is in such a run inside the block.
+    """
+    n = len(line)
+    total = np.append(0, np.cumsum(words))
+    i = np.arange(n)
+    end = np.searchsorted(total, total[:-1] + least)  # past the run's last line
+    begin = np.searchsorted(total, total[1:] - least, side="right") - 1
+    first, last = np.append(i, begin), np.append(end - 1, i)
+    ok = (first >= 0) & (last < n) & (last > first)
+    first, last = first[ok], last[ok]
+    ok = row[first] == row[last]
+    first, last = np.unique(np.stack([first[ok], last[ok]]), axis=1)
+    key = np.zeros(len(first), np.uint64)
+    for k in range(int((last - first).max(initial=-1)) + 1):
+        inside = first + k <= last
+        key[inside] = bk.mix(key[inside] * np.uint64(31) + line[first[inside] + k] + np.uint64(1))
+    return row[first], key
+
+
+def _signatures(least: int):
+    return lambda batches: _signed(batches, least)
+
+
+def _signed(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for lo, hi, buf, offsets in bk.slices(batch.column("text")):
             start, end, row = bk.lines(buf, offsets)
@@ -104,12 +131,16 @@ def _signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             if full.any():
                 line[full] = bk.span_hash(bk.prefix_hash(buf), w_start[first[full]], w_end[last[full] - 1])
             edge = pa.array(np.append(0, np.cumsum(np.bincount(row, minlength=hi - lo))).astype(np.int32))
+            of, run = line_runs(line[full], words[full], row[full], least)
+            order = np.argsort(of, kind="stable")
+            run_edge = pa.array(np.append(0, np.cumsum(np.bincount(of, minlength=hi - lo))).astype(np.int32))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("id").slice(lo, hi - lo), batch.column("th").slice(lo, hi - lo),
                     pa.ListArray.from_arrays(edge, pa.array(bk.signed(line))), pa.ListArray.from_arrays(edge, pa.array(words.astype(np.int32))),
+                    pa.ListArray.from_arrays(run_edge, pa.array(bk.signed(run[order]))),
                 ],
-                names=["id", "th", "lines", "words"],
+                names=["id", "th", "lines", "words", "runs"],
             )
 
 
@@ -135,15 +166,16 @@ def repeated_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     ship(spark)
     texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).where("id is not null").withColumn("th", F.xxhash64("text"))
     kind = dict(texts.dtypes)["id"]
-    signs = settle(texts.mapInArrow(_signatures, f"id {kind}, th long, lines array<long>, words array<int>"))
+    signs = settle(texts.mapInArrow(_signatures(block_words), f"id {kind}, th long, lines array<long>, words array<int>, runs array<long>"))
     worded = F.expr("exists(words, w -> w > 0)")
     first = signs.where(worded).groupBy("th").agg(F.min("id").alias("first"), F.count("*").alias("copies"))
     copied = first.where("copies > 1")
     later = signs.where(worded).select("id", "th").join(copied, "th").where("id > first").select("id", "th", F.lit(True).alias("all"), F.expr("cast(array() as array<int>)").alias("gone"))
 
-    one = signs.where(worded).join(first, "th").where("id = first").dropDuplicates(["id", "th"]).select("id", "th", "lines", "words")
+    one = signs.where(worded).join(first, "th").where("id = first").dropDuplicates(["id", "th"]).select("id", "th", "lines", "words", "runs")
     total = one.count()
     kinds = F.array_distinct(F.filter(F.transform("lines", lambda x, i: F.struct(x.alias("line"), (F.get("words", i) >= block_words).alias("whole"))), lambda x: x["line"] != 0))
+    kinds = F.concat(kinds, F.transform(F.array_distinct("runs"), lambda x: F.struct(x.alias("line"), F.lit(True).alias("whole"))))
     places = one.select(F.struct("id", "th").alias("d"), F.inline(kinds))
     holders = places.groupBy("line").agg(F.min("d").alias("h"), F.count("*").alias("docs"), F.max("whole").alias("whole")).where("docs > 1")
     pairs = (

@@ -15,3 +15,13 @@ def test_long_line_of_many_documents_goes_from_all_but_the_first(spark):
     for i, text in rows:
         want = text.replace(hot + "\n", "") if i != 3 else text
         assert got[i].kept_text == want and got[i].n_deleted == (i % 10 == 3 and i != 3)
+
+
+def test_block_of_short_lines_with_other_first_holders(spark):
+    a, b, c = words(1, 6), words(2, 3), words(3, 6)
+    rows = [(1, a + "\n" + words(4, 12)), (2, b + "\n" + words(5, 12)), (3, words(6, 12) + "\n" + c)]
+    rows += [(k, "\n".join([words(10 + k, 12), a, "", b, c, words(20 + k, 12)])) for k in (4, 5)]
+    rows.append((6, "\n".join([words(30, 12), b, a, words(31, 12)])))
+    got = {r.doc_id: r for r in dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert {i: r.n_deleted for i, r in got.items()} == {1: 0, 2: 0, 3: 0, 4: 0, 5: 3, 6: 0}
+    assert a not in got[5].kept_text and c not in got[5].kept_text and a in got[4].kept_text
