@@ -13,7 +13,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = 1 << 20
 
 #: The word separators of the contracts: space and 0x09 to 0x0D.
 SPACE = np.zeros(256, dtype=bool)
@@ -22,29 +22,39 @@ SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[ord("A") : ord("Z") + 1] += 32
 
-_RADIX = 0x9E3779B97F4A7C15 | 1
-_INVERSE = pow(_RADIX, -1, 1 << 64)
-_BYTE_CODE = np.random.default_rng(20240229).integers(0, 1 << 64, 256, dtype=np.uint64)
-_powers: dict[str, np.ndarray] = {}
+_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], dtype=np.uint64)
+_STEP = np.uint64(0x9E3779B97F4A7C15)
+_FAN = 8
+_BLOCK = 1 << 14
 
 
 def mix(h: np.ndarray) -> np.ndarray:
-    """A bijective 64-bit finaliser."""
-    h = h ^ (h >> np.uint64(30))
-    h = h * np.uint64(0xBF58476D1CE4E5B9)
-    h ^= h >> np.uint64(27)
-    h *= np.uint64(0x94D049BB133111EB)
-    h ^= h >> np.uint64(31)
-    return h
+    """A bijective 64-bit finaliser, in blocks that stay in cache."""
+    out = np.array(h, dtype=np.uint64)
+    spare = np.empty(min(out.size, _BLOCK), np.uint64)
+    flat = out.reshape(-1)
+    for lo in range(0, len(flat), _BLOCK):
+        x = flat[lo : lo + _BLOCK]
+        s = spare[: len(x)]
+        for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB), (31, 0)):
+            np.right_shift(x, np.uint64(shift), out=s)
+            x ^= s
+            if factor:
+                x *= np.uint64(factor)
+    return out
+
 
+def fold(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """One name for each ordered pair of names."""
+    out = a * _STEP
+    out += b
+    return mix(out)
 
-def _power_table(name: str, base: int, size: int) -> np.ndarray:
-    have = _powers.get(name)
-    if have is None or len(have) < size:
-        grown = np.full(max(size, CHUNK_BYTES + (CHUNK_BYTES >> 2)), base, dtype=np.uint64)
-        grown[0] = 1
-        _powers[name] = have = np.cumprod(grown, dtype=np.uint64)
-    return have[:size]
+
+def _words_at(buf: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one number, zeros after the end."""
+    padded = np.concatenate([buf, np.zeros(8, np.uint8)])
+    return np.ndarray((len(buf) + 1,), "<u8", buffer=padded, strides=(1,))
 
 
 def slices(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
@@ -73,18 +83,53 @@ def slices(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, in
         at = end
 
 
-def prefix_hash(buf: np.ndarray) -> np.ndarray:
-    """Running sums from which :func:`span_hash` reads the hash of any span."""
-    out = np.empty(len(buf) + 1, dtype=np.uint64)
-    out[0] = 0
-    np.cumsum(_BYTE_CODE[buf] * _power_table("up", _RADIX, len(buf) + 1)[:-1], dtype=np.uint64, out=out[1:])
-    return out
-
-
-def span_hash(prefix: np.ndarray, start: np.ndarray | slice, end: np.ndarray | slice) -> np.ndarray:
-    """Hashes of the byte spans [start, end); equal bytes give equal hashes anywhere."""
-    down = _power_table("down", _INVERSE, len(prefix))
-    return mix((prefix[end] - prefix[start]) * down[start])
+def span_hash(buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Names of the byte spans [start, end); equal bytes give equal names anywhere.
+
+    A span's eight-byte words are the leaves of a tree of fan-out eight; every node mixes its parts in
+    turn, so no sum over positions can cancel out, and the work is linear in the bytes.
+    """
+    at = _words_at(buf)
+    size = np.asarray(end - start, np.int64)
+    count = np.maximum(1, (size + 7) >> 3)
+    out = at[start] & _MASK[np.minimum(size, 8)]
+    active = np.flatnonzero(count > 1)
+    if len(active):
+        count = count[active]
+        head = np.cumsum(count) - count
+        inside = np.arange(int(count.sum())) - np.repeat(head, count)
+        left = np.repeat(size[active], count) - 8 * inside
+        items = at[np.repeat(np.asarray(start)[active], count) + 8 * inside] & _MASK[np.minimum(left, 8)]
+        while len(active):
+            groups = (count + _FAN - 1) // _FAN
+            of = np.repeat(np.arange(len(count)), groups)
+            nth = np.arange(len(of)) - np.repeat(np.cumsum(groups) - groups, groups)
+            first = np.repeat(head, groups) + _FAN * nth
+            size_of = np.minimum(_FAN, count[of] - _FAN * nth)
+            merged = np.zeros(len(of), np.uint64)
+            for j in range(_FAN):
+                some = np.flatnonzero(size_of > j)
+                merged[some] = fold(merged[some], items[first[some] + j])
+            items, count = merged, groups
+            head = np.cumsum(count) - count
+            single = count == 1
+            out[active[single]] = items[head[single]]
+            active, count, head = active[~single], count[~single], head[~single]
+    return mix(out ^ (size.astype(np.uint64) + np.uint64(1)) * _STEP)
+
+
+def window_hash(buf: np.ndarray, width: int) -> np.ndarray:
+    """Names of all spans of ``width`` bytes, by doubling."""
+    n = len(buf) - width + 1
+    if n <= 0:
+        return np.zeros(0, np.uint64)
+    h = mix(_words_at(buf)[: len(buf) - min(width, 8) + 1] & _MASK[min(width, 8)])
+    have = min(width, 8)
+    while have < width:
+        step = min(have, width - have)
+        h = fold(h[:-step], h[step:])
+        have += step
+    return h
 
 
 def words(buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

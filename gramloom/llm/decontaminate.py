@@ -87,7 +87,7 @@ class Windows:
         self.of = np.append(0, np.cumsum([len(own) for own in starts])).astype(np.int64)
         grams, owner, place = [], [], []
         for w, t in enumerate(self.text):
-            h = bk.span_hash(bk.prefix_hash(t), slice(0, len(t) - q + 1), slice(q, len(t) + 1))
+            h = bk.window_hash(t, q)
             grams.append(h)
             owner.append(np.full(len(h), w))
             place.append(np.arange(len(h)))
@@ -107,7 +107,7 @@ class Windows:
         n = len(body) - self.q + 1
         if n <= 0 or not len(self.gram):
             return none
-        gram = bk.span_hash(bk.prefix_hash(body), slice(0, n), slice(self.q, n + self.q))
+        gram = bk.window_hash(body, self.q)
         at = np.flatnonzero(self.sieve[(gram >> np.uint64(42)).astype(np.int64)])
         k = np.minimum(np.searchsorted(self.gram, gram[at]), len(self.gram) - 1)
         known = self.gram[k] == gram[at]

@@ -49,9 +49,8 @@ _SEEN = 1_000_000
 def sets_of(buf: np.ndarray, offsets: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
     """(row, n-gram hash), sorted and distinct, of the texts of one slice."""
     low = bk.LOWER[buf]
-    prefix = bk.prefix_hash(low)
     start, end, row = bk.words(low, offsets)
-    word = bk.span_hash(prefix, start, end)
+    word = bk.span_hash(low, start, end)
     n_rows = len(offsets) - 1
     whole = row[width - 1 :] == row[: len(row) - width + 1] if len(row) >= width else np.zeros(0, bool)
     rows, grams = [row[: len(whole)][whole]], [bk.sequence_hash(word, width)[whole]]
@@ -103,7 +102,7 @@ def _count_grams(width: int):
                 low = bk.LOWER[buf]
                 start, end, row = bk.words(low, offsets)
                 if len(row) >= width:
-                    gram = bk.sequence_hash(bk.span_hash(bk.prefix_hash(low), start, end), width)[row[width - 1 :] == row[: len(row) - width + 1]]
+                    gram = bk.sequence_hash(bk.span_hash(low, start, end), width)[row[width - 1 :] == row[: len(row) - width + 1]]
                     total += np.bincount((gram >> np.uint64(64 - COUNTER_BITS)).astype(np.int64), minlength=len(total)).astype(np.int32)
         high = np.flatnonzero(total >= max(4, 2 * total.mean()))
         names = pa.schema([("slot", pa.int32()), ("n", pa.int64())])

@@ -129,7 +129,7 @@ def _signed(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[pa.Record
             full = words > 0
             line = np.zeros(len(row), np.uint64)  # from the first word to the last
             if full.any():
-                line[full] = bk.span_hash(bk.prefix_hash(buf), w_start[first[full]], w_end[last[full] - 1])
+                line[full] = bk.span_hash(buf, w_start[first[full]], w_end[last[full] - 1])
             edge = pa.array(np.append(0, np.cumsum(np.bincount(row, minlength=hi - lo))).astype(np.int32))
             of, run = line_runs(line[full], words[full], row[full], least)
             order = np.argsort(of, kind="stable")

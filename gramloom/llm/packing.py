@@ -94,7 +94,7 @@ class ChunkTokenizer:
         if self.used > _CACHE_IDS:
             self._reset()
         start, end, row = chunks(buf, offsets)
-        names, at, inverse = np.unique(bk.span_hash(bk.prefix_hash(buf), start, end), return_index=True, return_inverse=True)
+        names, at, inverse = np.unique(bk.span_hash(buf, start, end), return_index=True, return_inverse=True)
         place = np.searchsorted(self.known, names)
         fresh = np.flatnonzero((place == len(self.known)) | (np.append(self.known, np.uint64(0))[place] != names))
         if len(fresh):

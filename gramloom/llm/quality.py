@@ -57,7 +57,6 @@ def measure(buf: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
     # the capitals of two-byte Latin letters follow the byte 0xC3
     wide_upper = np.zeros(len(buf), bool)
     wide_upper[1:] = (buf[:-1] == 0xC3) & (buf[1:] >= 0x80) & (buf[1:] <= 0x9E)
-    prefix = bk.prefix_hash(buf)
 
     out = {
         "n_words": np.bincount(row, minlength=n),
@@ -70,12 +69,12 @@ def measure(buf: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
     out["n_lines"] = np.bincount(l_row, minlength=n)
     solid = np.concatenate([[0], np.cumsum(~space)])
     full = solid[l_end] > solid[l_start]
-    l_row, l_hash = l_row[full], bk.span_hash(prefix, l_start[full], l_end[full])
+    l_row, l_hash = l_row[full], bk.span_hash(buf, l_start[full], l_end[full])
     order = np.lexsort((l_hash, l_row))
     firsts = np.bincount(l_row[order][bk.group_starts(l_row[order], l_hash[order])], minlength=n) if len(order) else np.zeros(n, int)
     out["n_dup_lines"] = np.bincount(l_row, minlength=n) - firsts
 
-    word = bk.span_hash(prefix, start, end)
+    word = bk.span_hash(buf, start, end)
     twice = np.zeros(len(word), bool)
     if len(word) >= 3:
         inside = np.flatnonzero(row[2:] == row[:-2])

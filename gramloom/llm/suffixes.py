@@ -12,10 +12,13 @@ A byte goes if it lies in a ``length``-byte string that also starts anywhere els
   the depth at which a bucket splits, so the bucket pointer of any depth is a running count of
   splits and is used again at all depths: a string that begins ``a`` bytes before the anchor is the
   pair of the pointers at depth ``a`` to the left and ``length - q - a`` to the right.
-* Buckets of more than ``hot`` distinct segments are refined by one aggregate over the strings'
-  hashes instead, in any number of tasks.
+* A bucket of more than ``hot`` distinct segments is split first: its strings are dealt by the pair of
+  the bucket identifiers at their own start and at the later offset ``length - q``, which is the same
+  order with every pointer at once, and any number of tasks share the bucket.
 
-Texts are named by their 64-bit hash; of a text that occurs twice all is repeated.
+Texts are named by their 64-bit hash; of a text that occurs twice all is repeated.  Equal buckets and
+segments are told by 64-bit names, a split bucket's strings by two of them; the bytes decide inside a
+refined bucket.
 """
 
 from __future__ import annotations
@@ -34,6 +37,43 @@ from gramloom.llm.jaccard import batches_from
 
 HOT = 20_000
 TWICE = 1 << 20
+#: Bytes of text that a task works on at once; longer texts are cut, overlapping by a string less a byte.
+SLICE = 512 << 10
+_SEEN = 100_000
+_MET_BITS = 18
+
+
+class _Met:
+    """Segments met by a task: a table of fixed size whose slots hold the latest, and how often it went out.
+
+    A segment that has gone out twice has met itself in the shuffle already, so later equal ones settle
+    themselves; of a segment in every document two rows a task are shuffled.
+    """
+
+    def __init__(self) -> None:
+        self.name = np.zeros(1 << _MET_BITS, np.uint64)
+        self.times = np.zeros(1 << _MET_BITS, np.int8)
+
+    def settled(self, name: np.ndarray, twice: np.ndarray) -> np.ndarray:
+        """Which of the (distinct) segments need no row of their own any more."""
+        slot = (name >> np.uint64(64 - _MET_BITS)).astype(np.int64)
+        known = self.name[slot] == name
+        out = known & (self.times[slot] > 1)
+        keep = np.unique(slot, return_index=True)[1]
+        times = np.where(known | twice, 2, 1).astype(np.int8)
+        self.name[slot[keep]], self.times[slot[keep]] = name[keep], times[keep]
+        return out
+
+
+def _pieces(column: pa.Array, length: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, int]]:
+    """(first row, end row, bytes, offsets, place of the bytes in a text that is cut)."""
+    for lo, hi, buf, offsets in bk.slices(column, SLICE):
+        if hi - lo > 1 or len(buf) <= SLICE + length:
+            yield lo, hi, buf, offsets, 0
+            continue
+        for at in range(0, len(buf) - length + 1, SLICE):
+            part = buf[at : at + SLICE + length - 1]
+            yield lo, hi, part, np.array([0, len(part)]), at
 
 
 def _segments(length: int):
@@ -43,21 +83,24 @@ def _segments(length: int):
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
+        met = _Met()
         for batch in batches:
             names = batch.column("th").to_numpy()
-            for lo, hi, buf, offsets in bk.slices(batch.column("text")):
-                if len(seen) > 1_000_000:
-                    seen.clear()
-                fresh = np.zeros(hi - lo, bool)
-                for i, t in enumerate(names[lo:hi].tolist()):
-                    if t not in seen:
+            for lo, hi, buf, offsets, base in _pieces(batch.column("text"), length):
+                fresh = np.ones(hi - lo, bool)
+                if not base:
+                    if len(seen) > _SEEN:
+                        seen.clear()
+                    for i, t in enumerate(names[lo:hi].tolist()):
+                        fresh[i] = t not in seen
                         seen.add(t)
-                        fresh[i] = True
+                    cut_off = not fresh[0]
+                if base and cut_off:
+                    continue
                 n = len(buf)
-                if n < length:
+                if n < length or not fresh.any():
                     continue
-                prefix = bk.prefix_hash(buf)
-                gram = bk.span_hash(prefix, slice(0, n - q + 1), slice(q, n + 1))
+                gram = bk.window_hash(buf, q)
                 key = (gram & np.uint64(0xFFFFFFFF00000000)) | np.arange(len(gram), dtype=np.uint64)
                 have = 1
                 while have * 2 <= wide:
@@ -66,17 +109,22 @@ def _segments(length: int):
                 if have < wide:
                     key = np.minimum(key[: len(key) - (wide - have)], key[wide - have :])
                 place = (key & np.uint64(0xFFFFFFFF)).astype(np.int64)  # for each string start
-                starts = np.arange(len(place))
-                row = np.searchsorted(offsets, starts, side="right") - 1
-                ok = (starts + length <= offsets[row + 1]) & fresh[row]
-                starts, place, row = starts[ok], place[ok], row[ok]
+                del key
+                row = np.repeat(np.arange(hi - lo), np.diff(offsets))[: len(place)]
+                inside = np.arange(len(place)) + length <= offsets[row + 1]
+                starts = np.flatnonzero(inside & fresh[row])
                 if not len(starts):
                     continue
+                place, row = place[starts], row[starts]
                 at = bk.group_starts(place, row)
                 s0, p, r = starts[at], place[at], row[at]
                 nw = np.diff(np.append(at, len(starts)))
-                seg = bk.span_hash(prefix, s0, s0 + nw - 1 + length) ^ bk.mix(nw.astype(np.uint64))
-                anchor, th, s0, off = gram[p], names[lo:hi][r], s0 - offsets[r], p - s0
+
+                def string(s: np.ndarray, gram=gram) -> np.ndarray:
+                    return bk.fold(bk.fold(gram[s], gram[s + (length - q) // 2]), gram[s + length - q])
+
+                seg = bk.fold(string(s0), string(s0 + nw - 1)) ^ bk.mix(nw.astype(np.uint64))
+                anchor, th, s0, off = gram[p], names[lo:hi][r], s0 - offsets[r] + base, p - s0
                 # Equal segments of one slice, as in periodic text, settle each other here: one stands for
                 # them, marked by TWICE, and the others only report themselves, dealt by place.
                 order = np.lexsort((seg, anchor))
@@ -86,6 +134,9 @@ def _segments(length: int):
                 again[order] = same
                 stands = np.zeros(len(order), bool)
                 stands[order[:-1]] = same[1:]
+                stands &= ~again
+                one = np.flatnonzero(~again)
+                again[one[met.settled(bk.fold(anchor[one], seg[one]), stands[one])]] = True
                 off = off + TWICE * (stands & ~again)
                 anchor = np.where(again, bk.mix(th.view(np.uint64) + s0.astype(np.uint64)), anchor)
                 nw = np.where(again, -nw, nw)
@@ -231,46 +282,53 @@ def _refine_table(length: int):
 
 
 def _strings(length: int):
-    """(hash, text, start) of every string of the given segments."""
-    schema = pa.schema([("h", pa.int64()), ("th", pa.int64()), ("start", pa.int64())])
+    """(here, later, text, start) of every string of the given segments: the bucket identifiers at its
+    start and at the offset ``length - q``."""
+    schema = pa.schema([("here", pa.int64()), ("later", pa.int64()), ("th", pa.int64()), ("start", pa.int64())])
+    q = length // 2
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             th, s0, nw = (batch.column(c).to_numpy() for c in ("th", "s0", "nw"))
-            for lo, hi, buf, offsets in bk.slices(batch.column("bytes")):
-                prefix = bk.prefix_hash(buf)
+            for lo, hi, buf, offsets in bk.slices(batch.column("bytes"), SLICE):
+                gram = bk.window_hash(buf, q)
                 n = nw[lo:hi].astype(np.int64)
                 r = np.repeat(np.arange(hi - lo), n)
                 s = np.arange(len(r)) - np.repeat(np.cumsum(n) - n, n)
                 at = offsets[r] + s
-                yield from batches_from((bk.signed(bk.span_hash(prefix, at, at + length)), th[lo:hi][r], s0[lo:hi][r] + s), schema)
+                later = bk.fold(gram[at + (length - q) // 2], gram[at + length - q])
+                yield from batches_from((bk.signed(gram[at]), bk.signed(later), th[lo:hi][r], s0[lo:hi][r] + s), schema)
 
     return apply
 
 
+def merged(begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Overlapping and touching spans as one."""
+    order = np.argsort(begin, kind="stable")
+    begin, end = begin[order], np.maximum.accumulate(end[order])
+    first = np.append(True, begin[1:] > end[:-1])
+    return begin[first], end[np.append(np.flatnonzero(first)[1:] - 1, len(end) - 1)]
+
+
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Merge the spans of each text and take their bytes out."""
     for batch in batches:
-        n_bytes, removed, spans, digest, kept_all = [], [], [], [], []
-        offsets = batch.column("spans")
-        for text, found in zip(batch.column("text").to_pylist(), offsets, strict=True):
-            data = text.encode()
-            begin, end = (np.array(x.values.field(i) if hasattr(x, "values") else []) for i, x in ((0, found), (1, found)))
-            order = np.argsort(begin, kind="stable")
-            begin, end = begin[order], np.maximum.accumulate(end[order])
-            first = np.append(True, begin[1:] > end[:-1])
-            begin, end = begin[first], end[np.append(np.flatnonzero(first)[1:] - 1, len(end) - 1)]
-            edges = [0, *np.stack([begin, end], 1).ravel().tolist(), len(data)]
-            kept = b"".join(data[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True))
-            n_bytes.append(len(data))
-            removed.append(len(data) - len(kept))
-            spans.append(len(begin))
-            digest.append(hashlib.sha256(kept).hexdigest())
-            kept_all.append(kept)
-        yield pa.RecordBatch.from_arrays(
-            [batch.column("th"), pa.array(n_bytes, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(digest, pa.string()), pa.array(kept_all, pa.binary())],
-            names=["th", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"],
-        )
+        found = batch.column("spans")
+        edge = np.asarray(found.offsets)
+        begins, ends = (np.asarray(found.values.field(i)) for i in (0, 1))
+        for lo, hi, buf, offsets in bk.slices(batch.column("text"), SLICE):
+            rows = []
+            for i in range(lo, hi):
+                data = buf[offsets[i - lo] : offsets[i - lo + 1]]
+                begin, end = merged(begins[edge[i] : edge[i + 1]], ends[edge[i] : edge[i + 1]])
+                sides = [0, *np.stack([begin, end], 1).ravel().tolist(), len(data)]
+                kept = b"".join(data[a:b].tobytes() for a, b in zip(sides[::2], sides[1::2], strict=True))
+                rows.append((len(data), len(data) - len(kept), len(begin), hashlib.sha256(kept).hexdigest(), kept))
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary())
+            yield pa.RecordBatch.from_arrays(
+                [batch.column("th").slice(lo, hi - lo), *(pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True))],
+                names=["th", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"],
+            )
 
 
 def repeated_spans(texts: DataFrame, *, length: int = 200, hot: int = HOT) -> DataFrame:
@@ -287,9 +345,9 @@ def repeated_spans(texts: DataFrame, *, length: int = 200, hot: int = HOT) -> Da
     few = placed.join(crowded, "anchor", "left_anti")
     many = placed.join(crowded, "anchor", "left_semi")
     refined = in_runs(few, ["anchor"], [], _refine_table(length), "th long, start long, stop long")
-    strings = many.mapInArrow(_strings(length), "h long, th long, start long")
-    twice = strings.groupBy("h").count().where("count > 1").select("h")
-    rest = strings.join(twice, "h").select("th", "start", (F.col("start") + length).alias("stop"))
+    strings = many.mapInArrow(_strings(length), "here long, later long, th long, start long")
+    twice = strings.groupBy("here", "later").count().where("count > 1").select("here", "later")
+    rest = strings.join(twice, ["here", "later"]).select("th", "start", (F.col("start") + length).alias("stop"))
     return equal.unionByName(refined).unionByName(rest)
 
 
@@ -306,9 +364,9 @@ def remove_repeats(docs: DataFrame, *, length: int = 200, id_col: str = "doc_id"
     rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
     texts = rows.where(F.octet_length("text") >= length).select("th", "text")
     copies = rows.groupBy("th").count().where("count > 1").select("th", F.lit(True).alias("copied"))
-    spans = repeated_spans(texts, length=length, hot=hot).groupBy("th").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
+    spans = repeated_spans(texts, length=length, hot=hot).join(copies, "th", "left_anti").groupBy("th").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
     unique = texts.groupBy("th").agg(F.first("text").alias("text"))
-    changed = unique.join(spans, "th").join(copies, "th", "left_anti").select("th", "text", "spans")
+    changed = unique.join(spans, "th").select("th", "text", "spans")
     done = changed.mapInArrow(_cut, "th long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     n = F.octet_length("text").cast("long")
     plain = rows.select("id", "th", n.alias("n"), F.sha2("text", 256).alias("digest"))

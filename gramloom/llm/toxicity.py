@@ -36,7 +36,7 @@ def terms_of(buf: np.ndarray, offsets: np.ndarray, bits: int = BITS) -> tuple[np
     low[wide + 1] += 0x20
     start, end = bk._runs(~_TERM[low], offsets)
     row = np.searchsorted(offsets, start, side="right") - 1
-    term = (bk.span_hash(bk.prefix_hash(low), start, end) >> np.uint64(64 - bits)).astype(np.int64)
+    term = (bk.span_hash(low, start, end) >> np.uint64(64 - bits)).astype(np.int64)
     code = np.unique((row.astype(np.int64) << bits) | term)
     return code >> bits, code & ((1 << bits) - 1)
 
