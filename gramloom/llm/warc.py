@@ -1,12 +1,12 @@
 """Web archives: write WARC files, index them, and read chosen records back by byte ranges.
 
-Writing.  Records are dealt to archives by a hash of the page, ordered in each, and written by
-Spark's own text writer, whose line separator is the record separator of the format; its commit
-protocol makes lost executors harmless.  Of records with equal payloads of at least
-``least`` bytes the first is the response and the others revisit it, without the payload.
+Index first.  A table without payloads holds page, url, digest and size.  From it alone follow which of
+several equal payloads (of at least ``least`` bytes) is the response that the others revisit, every
+record's header and length, and so, as records are ordered in each archive, every record's offset.
 
-Index.  A record's length is known before it is written, so its offset is a running sum within its
-archive: the index (archive, offset, length, url, digest) is a table made beside the files.
+Writing.  Payloads are shuffled once, to their archive, where the index rows meet them; Spark's own
+text writer writes them, with the record separator of the format between lines, and its commit protocol
+makes lost executors harmless.
 
 Reading.  Selected index rows are sorted by archive and offset, near ranges are coalesced into one
 read, and each record is cut from its range and parsed.
@@ -19,69 +19,102 @@ from collections.abc import Iterator
 from urllib.parse import urlparse
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from gramloom.llm.frames import ship
+from gramloom.llm.frames import settle, ship
 
 LEAST = 100
-ARCHIVE_BYTES = 256 << 20
+ARCHIVE_BYTES = 128 << 20
 GAP = 64 << 10
 RANGE = 8 << 20
 _BREAK = "\r\n"
 DATE = "2024-01-01T00:00:00Z"
 
 
-def _records(pages: DataFrame, archives: int, least: int) -> DataFrame:
+def _described(pages: DataFrame) -> DataFrame:
+    """(page_id, url, digest, size, payload); what of it is read decides what is computed."""
     payload = F.coalesce(F.col("html"), F.lit(""))
-    rows = pages.select("page_id", F.coalesce(F.regexp_replace("url", r"[\r\n]+", " "), F.lit("")).alias("url"), payload.alias("payload"), F.sha2(payload, 256).alias("digest"), F.octet_length(payload).cast("long").alias("size"))
-    first = rows.where(F.col("size") >= least).groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first")
-    known = rows.join(first, "digest", "left").withColumn("refers_to", F.when(F.col("first") != F.col("page_id"), F.col("first")))
-    revisit = F.col("refers_to").isNotNull()
-    head = [
+    url = F.coalesce(F.regexp_replace("url", r"[\r\n]+", " "), F.lit(""))
+    return pages.select(F.col("page_id").cast("long").alias("page_id"), url.alias("url"), F.sha2(payload, 256).alias("digest"), F.octet_length(payload).cast("long").alias("size"), payload.alias("payload"))
+
+
+def _named(page: Column, turn: Column) -> Column:
+    return F.concat(F.lit("<urn:page:"), F.coalesce(page.cast("string"), F.lit("")), F.lit(":"), F.substring("digest", 1, 16), F.lit(":"), turn.cast("string"), F.lit(">"))
+
+
+def _head() -> Column:
+    """The header of a record, from page_id, url, digest, size, turn, first and revisit."""
+    lines = [
         F.lit("WARC/1.1"),
-        F.concat(F.lit("WARC-Type: "), F.when(revisit, F.lit("revisit")).otherwise(F.lit("response"))),
-        F.concat(F.lit("WARC-Record-ID: <urn:page:"), F.col("page_id"), F.lit(">")),
+        F.concat(F.lit("WARC-Type: "), F.when(F.col("revisit"), F.lit("revisit")).otherwise(F.lit("response"))),
+        F.concat(F.lit("WARC-Record-ID: "), _named(F.col("page_id"), F.col("turn"))),
         F.lit(f"WARC-Date: {DATE}"),
         F.concat(F.lit("WARC-Target-URI: "), F.col("url")),
         F.concat(F.lit("WARC-Payload-Digest: sha256:"), F.col("digest")),
         F.concat(F.lit("WARC-Payload-Length: "), F.col("size")),
-        F.when(revisit, F.concat(F.lit("WARC-Refers-To: <urn:page:"), F.col("refers_to"), F.lit(">"))),
-        F.when(revisit, F.lit("WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")),
+        F.when(F.col("revisit"), F.concat(F.lit("WARC-Refers-To: "), _named(F.col("first"), F.lit(1)))),
+        F.when(F.col("revisit"), F.lit("WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")),
         F.lit("Content-Type: text/html; charset=utf-8"),
-        F.concat(F.lit("Content-Length: "), F.when(revisit, F.lit(0)).otherwise(F.col("size"))),
+        F.concat(F.lit("Content-Length: "), F.when(F.col("revisit"), F.lit(0)).otherwise(F.col("size"))),
     ]
-    record = F.concat(F.concat_ws(_BREAK, *head), F.lit(_BREAK * 2), F.when(revisit, F.lit("")).otherwise(F.col("payload")))
-    return known.select(
-        F.pmod(F.xxhash64("page_id"), F.lit(archives)).cast("int").alias("archive"), "page_id", "url", "digest",
-        F.when(revisit, F.lit("revisit")).otherwise(F.lit("response")).alias("record_type"), "refers_to", record.alias("value"),
-    )
+    return F.concat(F.concat_ws(_BREAK, *lines), F.lit(_BREAK * 2))
+
+
+def _revisit() -> Column:
+    """Of a digest with twins, all but the first turn of its least page; null ids come last."""
+    return F.coalesce(F.col("twins"), F.lit(False)) & ~(F.col("page_id").eqNullSafe(F.col("first")) & (F.col("turn") == 1))
+
+
+def _indexed(meta: DataFrame, archives: int, least: int) -> DataFrame:
+    """Every record's place, from the table without payloads."""
+    first = meta.where(F.col("size") >= least).groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first", F.lit(True).alias("twins"))
+    placed = meta.join(first, "digest", "left").withColumn("archive", _archive(archives))
+    turn = F.row_number().over(Window.partitionBy("archive", "page_id", "digest").orderBy("url"))
+    rows = placed.repartition("archive").withColumn("turn", turn).withColumn("revisit", _revisit())
+    length = F.octet_length(_head()).cast("long") + F.when(F.col("revisit"), F.lit(0)).otherwise(F.col("size"))
+    before = Window.partitionBy("archive").orderBy("page_id", "digest", "url", "turn").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumn("length", length).withColumn("offset", F.coalesce(F.sum(F.col("length") + 4).over(before), F.lit(0)))
+    return rows.select("archive", "page_id", "url", "digest", "first", "twins", "turn", "revisit", "offset", "length")
+
+
+def _archive(archives: int) -> Column:
+    return F.pmod(F.xxhash64("page_id", "digest"), F.lit(archives)).cast("int")
 
 
 def write_archives(pages: DataFrame, path: str, *, least: int = LEAST, archive_bytes: int = ARCHIVE_BYTES) -> None:
     """Write ``pages`` (page_id, url, html) as archives under ``path``/data and their index under ``path``/index.
 
-    Null html is an empty payload, a null url an empty one; line breaks in urls become spaces.  Rows
-    with a null page_id have no name in an archive and are left out; page_ids must be distinct.
-    Further columns are not read.  An empty table gives no archives and an empty index.
+    Null html is an empty payload, a null url an empty one; line breaks in urls become spaces.  Every row
+    is one record: of repeated rows with one payload the first in order of url is the response, and rows
+    with a null page_id are records without a number, which revisit the least page with their payload (or
+    the first of themselves, with no number to refer to).  Further columns are not read.  An empty table
+    gives no archives and an empty index.
     """
     spark = pages.sparkSession
-    rows = pages.where(F.col("page_id").isNotNull())
-    total = rows.agg(F.sum(F.octet_length("html").cast("long"))).first()[0] or 0
-    archives = max(1, -(-total // archive_bytes), min(spark.sparkContext.defaultParallelism, total >> 22))
-    records = _records(rows, archives, least)
-    placed = records.repartition(archives, "archive").sortWithinPartitions("archive", "page_id")
-    placed.select("archive", "value").write.partitionBy("archive").option("lineSep", _BREAK * 2).text(f"{path}/data")
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(f"{path}/data").select(F.element_at(F.split("path", "/"), -2).alias("folder"), "path") if total or rows.limit(1).count() else None
-    length = F.octet_length("value").cast("long")
-    before = Window.partitionBy("archive").orderBy("page_id").rowsBetween(Window.unboundedPreceding, -1)
-    index = records.select("archive", "page_id", "url", "digest", "record_type", "refers_to", length.alias("length")).withColumn("offset", F.coalesce(F.sum(F.col("length") + 4).over(before), F.lit(0)))
-    if files is None:
-        index = index.withColumn("file", F.lit(None).cast("string"))
+    known = _described(pages)
+    meta = settle(known.select("page_id", "url", "digest", "size"))
+    total, count = meta.agg(F.coalesce(F.sum("size"), F.lit(0)), F.count("*")).first()
+    archives = max(1, -(-total // archive_bytes), min(4 * spark.sparkContext.defaultParallelism, total >> 20))
+    index = settle(_indexed(meta, archives, least))
+    told = ["archive", "page_id", "digest"]
+    ruling = index.where("turn = 1").select(*told, F.lit("").alias("url"), F.lit(None).cast("long").alias("size"), F.lit(None).cast("string").alias("payload"), "first", "twins", F.lit(0).alias("kind"))
+    rows = known.select(_archive(archives).alias("archive"), "page_id", "digest", "url", "size", "payload", F.lit(None).cast("long").alias("first"), F.lit(None).cast("boolean").alias("twins"), F.lit(1).alias("kind"))
+    # one index row leads the records of each page and digest in their archive
+    own = Window.partitionBy(*told).orderBy("kind", "url")
+    met = ruling.unionByName(rows).repartition(archives, "archive").select(
+        *told, "url", "size", "payload", "kind", F.first("first").over(own).alias("first"), F.first("twins").over(own).alias("twins"), (F.row_number().over(own) - 1).alias("turn")
+    ).where("kind = 1").withColumn("revisit", _revisit())
+    value = F.concat(_head(), F.when(F.col("revisit"), F.lit("")).otherwise(F.col("payload")))
+    met.select("archive", value.alias("value")).write.partitionBy("archive").option("lineSep", _BREAK * 2).text(f"{path}/data")
+    kind = F.when(F.col("revisit"), F.lit("revisit")).otherwise(F.lit("response")).alias("record_type")
+    out = index.select("archive", "offset", "length", "page_id", "url", "digest", kind, F.when(F.col("revisit"), F.col("first")).alias("refers_to"))
+    if count:
+        files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(f"{path}/data").select(F.regexp_extract("path", r"archive=(\d+)", 1).cast("int").alias("archive"), F.col("path").alias("file"))
+        out = out.join(files, "archive")
     else:
-        files = files.select(F.regexp_extract("folder", r"archive=(\d+)", 1).cast("int").alias("archive"), F.col("path").alias("file"))
-        index = index.join(F.broadcast(files), "archive")
-    index.select("file", "offset", "length", "page_id", "url", "digest", "record_type", "refers_to").write.parquet(f"{path}/index")
+        out = out.withColumn("file", F.lit(None).cast("string"))
+    out.select("file", "offset", "length", "page_id", "url", "digest", "record_type", "refers_to").write.parquet(f"{path}/index")
 
 
 def _open(path: str):
@@ -109,6 +142,11 @@ def parse(record: bytes) -> tuple[dict[str, str], bytes]:
     return fields, content
 
 
+def _page(name: str) -> int | None:
+    number = name.strip("<>").split(":")[2]
+    return int(number) if number else None
+
+
 def coalesced(rows: list[tuple[int, int]], gap: int = GAP, most: int = RANGE) -> list[tuple[int, int, int, int]]:
     """(start, end, first row, end row) of reads that cover the sorted (offset, length) rows."""
     out: list[tuple[int, int, int, int]] = []
@@ -146,7 +184,7 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     size = int(fields["warc-payload-length"])
                     if kind == "response":
                         digest, size = hashlib.sha256(content).hexdigest(), len(content)
-                    found.append((int(fields["warc-record-id"].strip("<>").split(":")[-1]), fields["warc-target-uri"], size, digest, kind, int(refers.strip("<>").split(":")[-1]) if refers else None, content))
+                    found.append((_page(fields["warc-record-id"]), fields["warc-target-uri"], size, digest, kind, _page(refers) if refers else None, content))
                 columns = list(zip(*found, strict=True))
                 kinds = [pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["page_id", "url", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload"])
