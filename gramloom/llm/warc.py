@@ -1,12 +1,10 @@
 """Web archives: write WARC files, index them, and read chosen records back by byte ranges.
 
-Index first.  A table without payloads holds page, url, digest and size.  From it alone follow which of
-several equal payloads (of at least ``least`` bytes) is the response that the others revisit, every
-record's header and length, and so, as records are ordered in each archive, every record's offset.
-
-Writing.  Payloads are shuffled once, to their archive, where the index rows meet them; Spark's own
-text writer writes them, with the record separator of the format between lines, and its commit protocol
-makes lost executors harmless.
+Writing.  From a table without payloads follows which of several equal payloads (of at least ``least``
+bytes) is the response that the others revisit.  Payloads are shuffled once, to their archive, where that
+ruling meets them.  Each task writes one archive, a gzip member per record, under a name of its own
+attempt, and returns the index rows of what it wrote; the index is a table by Spark's own commit, so an
+archive of a lost attempt is named by no index row.
 
 Reading.  Selected index rows are sorted by archive and offset, near ranges are coalesced into one
 read, and each record is cut from its range and parsed.
@@ -15,10 +13,12 @@ read, and each record is cut from its range and parsed.
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 from urllib.parse import urlparse
 
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -27,7 +27,10 @@ from gramloom.llm.frames import settle, ship
 LEAST = 100
 ARCHIVE_BYTES = 128 << 20
 GAP = 64 << 10
-RANGE = 8 << 20
+RANGE = 2 << 20
+#: Compressed bytes that one task reads, about.
+TASK_BYTES = 32 << 20
+LEVEL = 3
 _BREAK = "\r\n"
 DATE = "2024-01-01T00:00:00Z"
 
@@ -61,25 +64,34 @@ def _head() -> Column:
     return F.concat(F.concat_ws(_BREAK, *lines), F.lit(_BREAK * 2))
 
 
-def _revisit() -> Column:
-    """Of a digest with twins, all but the first turn of its least page; null ids come last."""
-    return F.coalesce(F.col("twins"), F.lit(False)) & ~(F.col("page_id").eqNullSafe(F.col("first")) & (F.col("turn") == 1))
-
-
-def _indexed(meta: DataFrame, archives: int, least: int) -> DataFrame:
-    """Every record's place, from the table without payloads."""
-    first = meta.where(F.col("size") >= least).groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first", F.lit(True).alias("twins"))
-    placed = meta.join(first, "digest", "left").withColumn("archive", _archive(archives))
-    turn = F.row_number().over(Window.partitionBy("archive", "page_id", "digest").orderBy("url"))
-    rows = placed.repartition("archive").withColumn("turn", turn).withColumn("revisit", _revisit())
-    length = F.octet_length(_head()).cast("long") + F.when(F.col("revisit"), F.lit(0)).otherwise(F.col("size"))
-    before = Window.partitionBy("archive").orderBy("page_id", "digest", "url", "turn").rowsBetween(Window.unboundedPreceding, -1)
-    rows = rows.withColumn("length", length).withColumn("offset", F.coalesce(F.sum(F.col("length") + 4).over(before), F.lit(0)))
-    return rows.select("archive", "page_id", "url", "digest", "first", "twins", "turn", "revisit", "offset", "length")
-
-
-def _archive(archives: int) -> Column:
-    return F.pmod(F.xxhash64("page_id", "digest"), F.lit(archives)).cast("int")
+def _write(folder: str):
+    kinds = (pa.string(), pa.int64(), pa.int64())
+
+    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sink, at, path = None, 0, ""
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            if sink is None:
+                context = TaskContext.get()
+                path = f"{folder}/{context.partitionId():06d}-{context.taskAttemptId()}.warc.gz"
+                system, inner = _store(path)
+                system.create_dir(inner.rpartition("/")[0], recursive=True)
+                sink = system.open_output_stream(inner, compression=None)
+            places = []
+            for value in batch.column("value"):
+                packer = zlib.compressobj(LEVEL, zlib.DEFLATED, 31)
+                member = packer.compress(value.as_buffer()) + packer.compress(_BREAK.encode() * 2) + packer.flush()
+                sink.write(member)
+                places.append((path, at, len(member)))
+                at += len(member)
+            rest = [batch.column(i) for i in range(batch.num_columns) if batch.schema.names[i] != "value"]
+            names = [n for n in batch.schema.names if n != "value"]
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, k) for c, k in zip(zip(*places, strict=True), kinds, strict=True)), *rest], names=["file", "offset", "length", *names])
+        if sink is not None:
+            sink.close()
+
+    return apply
 
 
 def write_archives(pages: DataFrame, path: str, *, least: int = LEAST, archive_bytes: int = ARCHIVE_BYTES) -> None:
@@ -89,40 +101,43 @@ def write_archives(pages: DataFrame, path: str, *, least: int = LEAST, archive_b
     is one record: of repeated rows with one payload the first in order of url is the response, and rows
     with a null page_id are records without a number, which revisit the least page with their payload (or
     the first of themselves, with no number to refer to).  Further columns are not read.  An empty table
-    gives no archives and an empty index.
+    gives no archives and an empty index.  ``archive_bytes`` counts payloads before compression.
     """
     spark = pages.sparkSession
+    ship(spark)
     known = _described(pages)
-    meta = settle(known.select("page_id", "url", "digest", "size"))
-    total, count = meta.agg(F.coalesce(F.sum("size"), F.lit(0)), F.count("*")).first()
+    meta = settle(known.select("page_id", "digest", "size"))
+    total = meta.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
     archives = max(1, -(-total // archive_bytes), min(4 * spark.sparkContext.defaultParallelism, total >> 20))
-    index = settle(_indexed(meta, archives, least))
+    large = meta.where(F.col("size") >= least)
+    first = large.groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first")
     told = ["archive", "page_id", "digest"]
-    ruling = index.where("turn = 1").select(*told, F.lit("").alias("url"), F.lit(None).cast("long").alias("size"), F.lit(None).cast("string").alias("payload"), "first", "twins", F.lit(0).alias("kind"))
-    rows = known.select(_archive(archives).alias("archive"), "page_id", "digest", "url", "size", "payload", F.lit(None).cast("long").alias("first"), F.lit(None).cast("boolean").alias("twins"), F.lit(1).alias("kind"))
-    # one index row leads the records of each page and digest in their archive
+    archive = F.pmod(F.xxhash64("page_id", "digest"), F.lit(archives)).cast("int").alias("archive")
+    ruling = large.select("page_id", "digest").distinct().join(first, "digest").select(archive, "page_id", "digest", F.lit("").alias("url"), F.lit(None).cast("long").alias("size"), F.lit(None).cast("string").alias("payload"), "first", F.lit(0).alias("kind"))
+    rows = known.select(archive, "page_id", "digest", "url", "size", "payload", F.lit(None).cast("long").alias("first"), F.lit(1).alias("kind"))
+    # the ruling leads the records of its page and digest, if their payload has twins
     own = Window.partitionBy(*told).orderBy("kind", "url")
     met = ruling.unionByName(rows).repartition(archives, "archive").select(
-        *told, "url", "size", "payload", "kind", F.first("first").over(own).alias("first"), F.first("twins").over(own).alias("twins"), (F.row_number().over(own) - 1).alias("turn")
-    ).where("kind = 1").withColumn("revisit", _revisit())
+        *told, "url", "size", "payload", "kind", F.first("first").over(own).alias("first"), (F.first("kind").over(own) == 0).alias("twins"), F.sum("kind").over(own.rowsBetween(Window.unboundedPreceding, 0)).alias("turn")
+    ).where("kind = 1")
+    # of a digest with twins all revisit but the first turn of its least page; null ids come last
+    met = met.withColumn("revisit", F.col("twins") & ~(F.col("page_id").eqNullSafe(F.col("first")) & (F.col("turn") == 1)))
     value = F.concat(_head(), F.when(F.col("revisit"), F.lit("")).otherwise(F.col("payload")))
-    met.select("archive", value.alias("value")).write.partitionBy("archive").option("lineSep", _BREAK * 2).text(f"{path}/data")
     kind = F.when(F.col("revisit"), F.lit("revisit")).otherwise(F.lit("response")).alias("record_type")
-    out = index.select("archive", "offset", "length", "page_id", "url", "digest", kind, F.when(F.col("revisit"), F.col("first")).alias("refers_to"))
-    if count:
-        files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(f"{path}/data").select(F.regexp_extract("path", r"archive=(\d+)", 1).cast("int").alias("archive"), F.col("path").alias("file"))
-        out = out.join(files, "archive")
-    else:
-        out = out.withColumn("file", F.lit(None).cast("string"))
-    out.select("file", "offset", "length", "page_id", "url", "digest", "record_type", "refers_to").write.parquet(f"{path}/index")
+    out = met.select("page_id", "url", "digest", kind, F.when(F.col("revisit"), F.col("first")).alias("refers_to"), value.cast("binary").alias("value"))
+    out.mapInArrow(_write(f"{path}/data"), "file string, offset long, length long, page_id long, url string, digest string, record_type string, refers_to long").write.parquet(f"{path}/index")
 
 
-def _open(path: str):
+def _store(path: str):
     from pyarrow import fs
 
     if urlparse(path).scheme in ("", "file"):
-        return fs.LocalFileSystem().open_input_file(urlparse(path).path)
-    system, inner = fs.FileSystem.from_uri(path)
+        return fs.LocalFileSystem(), urlparse(path).path
+    return fs.FileSystem.from_uri(path)
+
+
+def _open(path: str):
+    system, inner = _store(path)
     return system.open_input_file(inner)
 
 
@@ -177,7 +192,7 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 block = handle.read_at(stop - start, start)
                 found = []
                 for _, offset, length in rows[at + a : at + b]:
-                    fields, content = parse(block[offset - start : offset - start + length])
+                    fields, content = parse(zlib.decompress(block[offset - start : offset - start + length], 31))
                     kind = fields["warc-type"]
                     refers = fields.get("warc-refers-to", "")
                     digest = fields["warc-payload-digest"].removeprefix("sha256:")
@@ -206,6 +221,7 @@ def read_records(index: DataFrame) -> DataFrame:
     the file's URI (local paths of a shared folder, or a store that pyarrow opens).
     """
     ship(index.sparkSession)
-    ranges = index.select("file", "offset", "length").where("file is not null")
-    ranges = ranges.repartition(F.col("file"), F.floor(F.col("offset") / RANGE)).sortWithinPartitions("file", "offset")
+    total = index.agg(F.coalesce(F.sum("length"), F.lit(0))).first()[0]
+    tasks = max(index.sparkSession.sparkContext.defaultParallelism, total // TASK_BYTES + 1)  # by bytes to read, not by index rows
+    ranges = index.select("file", "offset", "length").repartition(tasks, F.col("file"), F.floor(F.col("offset") / RANGE)).sortWithinPartitions("file", "offset")
     return ranges.mapInArrow(_read, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload binary")
