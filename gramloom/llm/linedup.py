@@ -177,7 +177,8 @@ def repeated_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     kinds = F.array_distinct(F.filter(F.transform("lines", lambda x, i: F.struct(x.alias("line"), (F.get("words", i) >= block_words).alias("whole"))), lambda x: x["line"] != 0))
     kinds = F.concat(kinds, F.transform(F.array_distinct("runs"), lambda x: F.struct(x.alias("line"), F.lit(True).alias("whole"))))
     places = one.select(F.struct("id", "th").alias("d"), F.inline(kinds))
-    holders = places.groupBy("line").agg(F.min("d").alias("h"), F.count("*").alias("docs"), F.max("whole").alias("whole")).where("docs > 1")
+    # settled, so that the join's two sides are shuffles of their own and a line of very many documents is split
+    holders = settle(places.groupBy("line").agg(F.min("d").alias("h"), F.count("*").alias("docs"), F.max("whole").alias("whole")).where("docs > 1"))
     pairs = (
         places.drop("whole").join(holders, "line").where("d <> h").groupBy("d", "h")
         .agg(F.count("*").alias("shared"), F.max(F.col("whole") | (F.col("docs") <= max(2, common * total))).alias("rare"))
