@@ -13,11 +13,14 @@ and so is every document's set.
   Fragments that hold nothing but common n-grams, such as those of license lines, would bring
   unrelated documents together; they count as empty ones.  Which n-grams are common is told by a
   table of counters of fixed size, filled from all documents.  Any choice keeps the join exact.
-* Groups.  Documents that share a fragment are linked to the least of them, and components of
-  those links bound where real links can be.
-* Verification.  Inside each group, partial overlaps are counted fragment by fragment and
-  summed per pair.  Large groups are cut into blocks, and each pair of blocks is one unit of
-  work.  Only a spanning forest of the links leaves a unit: no list of all pairs exists.
+* Vertical counting.  The order is cut once more, at the same places for all sets, and each set
+  that has a candidate is stored as its fragments.  Partial overlaps are counted in each fragment
+  by itself, by different tasks, and summed per pair.
+* Hubs first.  Every set is counted against the first set of each of its keys: pairs grow with
+  sets, not with the square of a group.  Links found so make components.
+* What is left.  Only keys whose sets are still in different components need more.  Their sets are
+  counted against each other in blocks, by fragment, but for pairs of one component and pairs
+  that one fragment already shows to differ too much.
 
 Equal sets are one node from the start, so groups of copies cost nothing.
 """
@@ -36,6 +39,10 @@ from gramloom.llm.frames import Forest, components, in_runs, settle, ship
 
 CUTS = 4
 BLOCK = 512
+#: The global order is cut into 2 ** FRAGMENT_BITS fragments for counting.
+FRAGMENT_BITS = 2
+#: Tasks over which the sets around one hub are dealt, for each fragment.
+SALTS = 8
 #: N-grams of up to so many sets of a unit of work are counted by listing their pairs.
 DENSE = 32
 #: Counters of n-grams: 2 ** COUNTER_BITS; one is common from so many times the mean on, and COMMON_LEAST.
@@ -204,8 +211,9 @@ def batches_from(columns: tuple, schema: pa.Schema, rows: int = 65_536) -> Itera
 
 
 def _scan_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From rows sorted by key and set: a link from each set to the first of its key; rows of documents pass."""
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("id", pa.int64())])
+    """From rows sorted by key and set: (set, first set of its key, key) of sets that share a key with
+    others, the first itself left out; rows of documents pass."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("key", pa.int64()), ("id", pa.int64())])
     last_key = last_set = head = None
     for batch in batches:
         n = batch.num_rows
@@ -214,7 +222,7 @@ def _scan_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         is_doc = np.asarray(batch.column("id").is_valid())
         key, sets = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("key", "set_id"))
         if is_doc.any():
-            yield from batches_from((key[is_doc], sets[is_doc], batch.column("id").to_numpy(zero_copy_only=False)[is_doc].astype(np.int64)), schema)
+            yield from batches_from((key[is_doc], sets[is_doc], None, batch.column("id").to_numpy(zero_copy_only=False)[is_doc].astype(np.int64)), schema)
             key, sets = key[~is_doc], sets[~is_doc]
             n = len(key)
             if not n:
@@ -233,8 +241,7 @@ def _scan_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         link = (sets != center) & ~again
         last_key, last_set, head = key[-1], sets[-1], center[-1]
         if link.any():
-            pairs = np.unique(np.stack([sets[link], center[link]], 1), axis=0)
-            yield from batches_from((pairs[:, 0].copy(), pairs[:, 1].copy(), None), schema)
+            yield from batches_from((sets[link], center[link], key[link], None), schema)
 
 
 def overlaps(flat: np.ndarray, owner: np.ndarray, n: int, wide: int = 1 << 22) -> np.ndarray:
@@ -267,42 +274,110 @@ def overlaps(flat: np.ndarray, owner: np.ndarray, n: int, wide: int = 1 << 22) -
     return total.astype(np.int32)
 
 
-def _verify(width: int, percent: int):
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+def _fragments(width: int):
+    """(set_id, fragment, n, grams) of the wanted set of each text: its n-grams cut at fixed places of the
+    global order, ascending in each fragment."""
+    schema = pa.schema([("set_id", pa.int64()), ("fragment", pa.int32()), ("n", pa.int32()), ("grams", pa.list_(pa.int64()))])
+
+    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            wanted = batch.column("set_id").to_numpy()
+            for lo, hi, buf, offsets in bk.slices(batch.column("text")):
+                row, gram = sets_of(buf, offsets, width)
+                sizes = np.bincount(row, minlength=hi - lo)
+                # an id that names several texts brings texts of other sets along
+                own = (bk.signed(set_ids(gram, sizes)) == wanted[lo:hi])[row]
+                row, gram = row[own], gram[own]
+                part = (gram >> np.uint64(64 - FRAGMENT_BITS)).astype(np.int32)
+                at = bk.group_starts(row, part)
+                edge = pa.array(np.append(at, len(row)).astype(np.int32))
+                if len(at):
+                    yield pa.RecordBatch.from_arrays([pa.array(wanted[lo:hi][row[at]]), pa.array(part[at]), pa.array(sizes[row[at]].astype(np.int32)), pa.ListArray.from_arrays(edge, pa.array(bk.signed(gram)))], schema=schema)
+
+    return apply
+
+
+def _flat(batch: pa.RecordBatch | pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """(n-grams of all rows, where each row's begin) of a column of lists."""
+    lists = batch.column("grams")
+    if isinstance(lists, pa.ChunkedArray):
+        lists = lists.combine_chunks()
+    edge = np.asarray(lists.offsets).astype(np.int64)
+    return np.asarray(lists.values).view(np.uint64)[edge[0] : edge[-1]], edge - edge[0]
+
+
+_PARTIAL = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("n_a", pa.int32()), ("n_b", pa.int32()), ("part", pa.int32())])
+_PARTIAL_DDL = "a long, b long, n_a int, n_b int, part int"
+
+
+def _with_hub(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Partial overlaps of one fragment: from rows sorted by (hub, fragment, salt, member), the hub's own
+    first (member null), the overlap of each member's n-grams with the hub's."""
+    hub_key, hub, hub_n = None, np.zeros(0, np.uint64), 0
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        keys = [batch.column(c).to_numpy() for c in ("hub", "fragment", "salt")]
+        is_hub = ~np.asarray(batch.column("member").is_valid())
+        member = batch.column("member").fill_null(0).to_numpy()
+        n = batch.column("n").to_numpy()
+        flat, edge = _flat(batch)
+        starts = np.append(bk.group_starts(*keys), batch.num_rows)
+        shared = np.zeros(batch.num_rows, np.int32)
+        hubs_n = np.zeros(batch.num_rows, np.int32)
+        for lo, hi in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+            key = tuple(k[lo] for k in keys)
+            if is_hub[lo]:
+                hub_key, hub, hub_n = key, flat[edge[lo] : edge[lo + 1]].copy(), n[lo]
+            elif key != hub_key:
+                hub_key, hub, hub_n = key, np.zeros(0, np.uint64), 0
+            if not len(hub):
+                continue
+            own = flat[edge[lo] : edge[hi]]
+            at = np.searchsorted(hub, own)
+            met = np.append(0, np.cumsum(hub[np.minimum(at, len(hub) - 1)] == own))
+            shared[lo:hi] = met[edge[lo + 1 : hi + 1] - edge[lo]] - met[edge[lo:hi] - edge[lo]]
+            hubs_n[lo:hi] = hub_n
+        some = np.flatnonzero(~is_hub & (shared > 0))
+        if len(some):
+            yield from batches_from((member[some], keys[0][some], n[some], hubs_n[some], shared[some]), _PARTIAL)
+
+
+def _in_blocks(percent: int):
+    """Partial overlaps of one fragment between sets of two blocks that are not in one component yet.
+
+    A pair is left out where this fragment alone has more differences than a link may have in all.
+    """
 
     def work(table: pa.Table) -> Iterator[pa.RecordBatch]:
         table = table.combine_chunks()
-        key = [table[c].to_numpy() for c in ("root", "p", "q")]
+        key = [table[c].to_numpy() for c in ("root", "p", "q", "fragment")]
         at = np.append(bk.group_starts(*key), len(key[0]))
-        set_id = table["set_id"].to_numpy()
-        parts = [sets_of(buf, off, width) + (lo,) for lo, _, buf, off in bk.slices(table["text"])]
-        row = np.concatenate([r + lo for r, _, lo in parts])
-        gram = np.concatenate([g for _, g, _ in parts])
-        ends = np.searchsorted(row, at)
-        sizes = np.bincount(row, minlength=len(set_id))
-        # ids that name several texts bring texts of other sets along: those link with nothing here
-        sizes = np.where(bk.signed(set_ids(gram, sizes)) == set_id, sizes, 0)
-        left, right = [], []
-        for k in range(len(at) - 1):
-            lo, hi = at[k], at[k + 1]
-            n = hi - lo
-            if n < 2:
+        name, comp, size = (table[c].to_numpy() for c in ("set_id", "component", "n"))
+        flat, edge = _flat(table)
+        count = np.diff(edge)
+        for lo, hi in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+            m = hi - lo
+            if m < 2 or (comp[lo:hi] == comp[lo]).all():
                 continue
-            size = sizes[lo:hi]
-            common = overlaps(gram[ends[k] : ends[k + 1]], row[ends[k] : ends[k + 1]] - lo, n)
-            link = 100 * common >= percent * (size[:, None] + size[None, :] - common)
-            link &= (size[:, None] > 0) & (size[None, :] > 0)
-            forest = Forest(n)
-            for i, j in zip(*np.nonzero(np.triu(link, 1)), strict=True):
-                if forest.join(i, j):
-                    left.append(set_id[lo + i])
-                    right.append(set_id[lo + j])
-        if left:
-            yield from batches_from((np.array(left), np.array(right)), schema)
+            common = overlaps(flat[edge[lo] : edge[hi]], np.repeat(np.arange(m), count[lo:hi]), m)
+            n, own, c = size[lo:hi].astype(np.int64), count[lo:hi], comp[lo:hi]
+            need = -(-(n[:, None] + n[None, :]) * percent // (100 + percent))
+            ok = (common > 0) & (c[:, None] != c[None, :])
+            ok &= (own[:, None] - common <= n[:, None] - need) & (own[None, :] - common <= n[None, :] - need)
+            i, j = np.nonzero(np.triu(ok, 1))
+            if len(i):
+                yield from batches_from((name[lo + i], name[lo + j], n[i].astype(np.int32), n[j].astype(np.int32), common[i, j].astype(np.int32)), _PARTIAL)
 
     return work
 
 
+def _links(partial: DataFrame, percent: int) -> DataFrame:
+    """(a, b) of the pairs whose partial overlaps add up to a link."""
+    total = partial.groupBy("a", "b", "n_a", "n_b").agg(F.sum("part").alias("c"))
+    return total.where(100 * F.col("c") >= percent * (F.col("n_a") + F.col("n_b") - F.col("c"))).select("a", "b")
+
+
 def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id_col, n_shingles, component_id) for each row of ``docs``.
 
@@ -322,22 +397,44 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, id_co
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     common = spark.sparkContext.broadcast(common_slots(texts, width))
     signs = texts.mapInArrow(_signatures("id", "text", width, percent, common), "key long, set_id long, id long")
-    scanned = settle(signs.repartition("key").sortWithinPartitions("key", "set_id").mapInArrow(_scan_keys, "a long, b long, id long"))
+    scanned = settle(signs.repartition("key").sortWithinPartitions("key", "set_id").mapInArrow(_scan_keys, "a long, b long, key long, id long"))
     rows = scanned.where("id is not null").select(F.col("a").alias("n_shingles"), F.col("b").alias("set_id"), F.expr(f"nullif(id, {_NO_ID}L)").alias("id"))
-    maybe = components(scanned.where("id is null").select("a", "b"))
+    met = scanned.where("id is null").select("a", "b", "key")
     sets = rows.groupBy("set_id").agg(F.min("id").alias("first"), F.max("n_shingles").alias("n"))
 
-    blocks = maybe.groupBy("root").agg(F.count("*").alias("members")).select("root", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
-    placed = (
-        maybe.join(blocks, "root").withColumnRenamed("node", "set_id")
-        .join(sets.select("set_id", "first"), "set_id")
-        .withColumn("own", F.pmod(F.xxhash64("set_id"), F.col("blocks")).cast("int"))
-    )
-    found = placed.join(texts, placed["first"] == texts["id"]).select("root", "set_id", "own", "blocks", "text")
-    units = found.select("root", "set_id", "text", "own", F.explode(F.expr("sequence(0, blocks - 1)")).alias("other")).select(
-        "root", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "set_id", "text"
+    # the n-grams of every set that has a candidate, by fragment
+    stars = met.select("a", "b").distinct()
+    wanted = stars.select(F.explode(F.array("a", "b")).alias("set_id")).distinct().join(sets, "set_id")
+    fragments = settle(texts.join(wanted, texts["id"] == wanted["first"]).select("set_id", "text").mapInArrow(_fragments(width), "set_id long, fragment int, n int, grams array<long>").dropDuplicates(["set_id", "fragment"]))
+
+    # each set against the first of the sets that it shares a key with
+    stars = stars.withColumn("salt", F.pmod(F.xxhash64("a"), F.lit(SALTS)).cast("int"))
+    hubs = stars.select("b", "salt").distinct().join(fragments, F.col("b") == F.col("set_id")).select(F.col("b").alias("hub"), "fragment", "salt", F.lit(None).cast("long").alias("member"), "n", "grams")
+    members = stars.join(fragments, F.col("a") == F.col("set_id")).select(F.col("b").alias("hub"), "fragment", "salt", F.col("a").alias("member"), "n", "grams")
+    ordered = hubs.unionByName(members).repartition("hub", "fragment", "salt").sortWithinPartitions("hub", "fragment", "salt", "member")
+    links = settle(_links(ordered.mapInArrow(_with_hub, _PARTIAL_DDL), percent))
+    found = components(links)
+
+    # what is left: sets that share a key and are in different components
+    comp = found.select(F.col("node").alias("set_id"), F.col("root").alias("component"))
+
+    def of(side: str) -> DataFrame:
+        return comp.select(F.col("set_id").alias(side), F.col("component").alias(f"c_{side}"))
+
+    joined = met.join(of("a"), "a", "left").join(of("b"), "b", "left").select("a", "b", "key", F.coalesce("c_a", "a").alias("c_a"), F.coalesce("c_b", "b").alias("c_b"))
+    alive = joined.groupBy("key").agg(F.max(F.col("c_a") != F.col("c_b")).alias("open"), F.count("*").alias("n")).where("open and n > 1").select("key")
+    open_rows = settle(joined.join(alive, "key", "left_semi").select("a", "b", "c_a", "c_b").distinct())
+    groups = components(open_rows.select("a", "b"))
+    nodes = open_rows.select(F.explode(F.array(F.struct(F.col("a").alias("set_id"), F.col("c_a").alias("component")), F.struct(F.col("b").alias("set_id"), F.col("c_b").alias("component")))).alias("x")).select("x.*").distinct()
+    placed = groups.withColumnRenamed("node", "set_id").join(nodes, "set_id")
+    blocks = placed.groupBy("root").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    placed = placed.join(blocks, "root").withColumn("own", F.pmod(F.xxhash64("set_id"), F.col("blocks")).cast("int"))
+    units = placed.join(fragments, "set_id").select("root", "set_id", "component", "fragment", "n", "grams", "own", F.explode(F.expr("sequence(0, blocks - 1)")).alias("other")).select(
+        "root", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "fragment", "set_id", "component", "n", "grams"
     )
-    linked = components(in_runs(units, ["root", "p", "q"], ["set_id"], _verify(width, percent), "a long, b long"))
+    more = _links(in_runs(units, ["root", "p", "q", "fragment"], ["set_id"], _in_blocks(percent), _PARTIAL_DDL), percent)
+
+    linked = components(links.unionByName(more))
     names = linked.withColumnRenamed("node", "set_id").join(sets, "set_id").groupBy("root").agg(F.min("first").alias("name"))
     named = linked.join(names, "root").select(F.col("node").alias("set_id"), "name")
     labels = sets.where("n > 0").join(named, "set_id", "left").select("set_id", F.coalesce("name", "first").alias("component"))
