@@ -1,43 +1,72 @@
-"""Compiled models: numbered nodes with estimates, context values and pointers, and linear-time scoring."""
+"""Compiled models: numbered nodes with estimates, context values and pointers, and linear-time scoring.
+
+Nothing of a model passes through the driver.  Numbers and pointers are prefix sums over small tables of
+totals; the walk's arrays are read from a table by the processes that score, once each.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from urllib.parse import urlparse
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from gramloom.operators import counts
+from gramloom.plans.store import ship, written
+
+#: Characters of the head by which nodes are dealt for numbering.
+HEAD = 3
+#: Nodes whose daughters are summed by one task.
+RANGE = 1 << 20
+#: Characters of a piece of text that one cursor walks.
+PIECE = 1024
+MOST_NODES = 20_000_000
+_CODE_BITS = 21
+_models: dict[str, Arrays] = {}  # of this worker process
+
 
 def number_nodes(grams: DataFrame) -> DataFrame:
     """Adds ``idx``: breadth-first place, the root being 0.
 
-    Nodes are dealt by ranges of (order, gram), numbered inside each range and shifted by the totals of
-    the ranges before it; the driver sees one count per range.
+    Nodes are dealt by order and head, numbered inside each, and shifted by the nodes before; the
+    table of heads is bounded by the alphabet and the orders.
     """
-    ranged = grams.repartitionByRange("k", "gram").sortWithinPartitions("k", "gram").withColumn("__p", F.spark_partition_id())
-    ranged = ranged.persist()
-    counts = sorted((r["__p"], r["count"]) for r in ranged.groupBy("__p").count().collect())
-    base, at = [], 1
-    for p, n in counts:
-        base += [F.lit(p), F.lit(at)]
-        at += n
-    own = Window.partitionBy("__p").orderBy("k", "gram")
-    shift = F.create_map(*base)[F.col("__p")] if base else F.lit(1)
-    return ranged.withColumn("idx", (F.row_number().over(own) - 1 + shift).cast("long")).drop("__p")
-
-
-def compile_model(grams: DataFrame, n: int, parameter: float = 4.0, alphabet: int = 256) -> DataFrame:
+    rows = grams.withColumn("__head", F.substring("gram", 1, HEAD))
+    heads = rows.groupBy("k", "__head").agg(F.count("*").alias("__n"))
+    before = Window.orderBy("k", "__head").rowsBetween(Window.unboundedPreceding, -1)
+    heads = heads.select("k", "__head", F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__base"))
+    own = Window.partitionBy("k", "__head").orderBy("gram")
+    return rows.join(heads, ["k", "__head"]).withColumn("idx", (F.row_number().over(own) + F.col("__base")).cast("long")).drop("__head", "__base")
+
+
+def _with_daughters(nodes: DataFrame) -> DataFrame:
+    """Adds ``dtr``: one more than the daughters of all nodes before, for nodes that have some."""
+    ranged = nodes.withColumn("__r", F.floor(F.col("idx") / RANGE))
+    totals = ranged.groupBy("__r").agg(F.sum("num").alias("__t"))
+    totals = totals.select("__r", F.coalesce(F.sum("__t").over(Window.orderBy("__r").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__base"))
+    inside = Window.partitionBy("__r").orderBy("idx").rowsBetween(Window.unboundedPreceding, -1)
+    rows = ranged.join(F.broadcast(totals), "__r")
+    start = F.lit(1) + F.col("__base") + F.coalesce(F.sum("num").over(inside), F.lit(0))
+    return rows.withColumn("dtr", F.when(F.col("num") > 0, start).cast("long")).drop("__r", "__base")
+
+
+def compile_model(grams: DataFrame, n: int, parameter: float = 4.0, alphabet: int = 256, *, least: int = 1, refit: bool = True) -> DataFrame:
     """(idx, depth, gram, ch, suf, logp, log1ml, dtr): the root and every gram.
 
     Estimates are folded order by order along suffixes, each order joined to the one below by its
-    suffix; the same join gives the suffix pointer.
+    suffix; the same join gives the suffix pointer.  With ``least`` grams of lower counts are pruned first;
+    contexts are then measured anew, or, without ``refit``, keep what was counted before.
     """
-    stats = grams.groupBy((F.col("k") - 1).alias("k"), F.substring(F.col("gram"), F.lit(1), F.col("k") - 1).alias("ctx")).agg(F.sum("cnt").alias("ext"), F.count("*").alias("num"))
+    kept = counts.prune(grams, least) if least > 1 else grams
+    stats = counts.context_stats(kept if refit else grams)
     kn = F.lit(parameter) * F.col("num")
-    node = number_nodes(grams)
-    own = stats.select("k", F.col("ctx").alias("gram"), "num", F.log2(kn / (F.col("ext") + kn)).alias("log1ml"))
+    node = number_nodes(kept)
+    own = stats.select("k", F.col("ctx").alias("gram"), F.log2(kn / (F.col("ext") + kn)).alias("log1ml"))
+    kids = (stats if refit else counts.context_stats(kept)).select("k", F.col("ctx").alias("gram"), "num")
+    own = kids.join(own, ["k", "gram"])
     parent = stats.select((F.col("k") + 1).alias("k"), "ctx", F.col("ext").alias("pe"), F.col("num").alias("pn"))
     rows = node.withColumn("ctx", F.substring(F.col("gram"), F.lit(1), F.col("k") - 1)).join(parent, ["k", "ctx"])
     pk = F.lit(parameter) * F.col("pn")
@@ -50,78 +79,152 @@ def compile_model(grams: DataFrame, n: int, parameter: float = 4.0, alphabet: in
         out = out.unionByName(level)
     root = own.where("k = 0").select(F.lit(0).cast("long").alias("idx"), F.lit(0).alias("depth"), F.lit("").alias("gram"), F.lit(None).cast("string").alias("ch"), F.lit(None).cast("long").alias("suf"), F.lit(None).cast("double").alias("logp"), "log1ml", "num")
     nodes = out.join(own, ["k", "gram"], "left").select("idx", F.col("k").cast("int").alias("depth"), "gram", F.substring(F.col("gram"), F.col("k"), F.lit(1)).alias("ch"), "suf", F.log2("p").alias("logp"), "log1ml", "num")
-    every = root.unionByName(nodes)
-    by_depth = Window.partitionBy("depth").orderBy("idx").rowsBetween(Window.unboundedPreceding, -1)
-    levels = every.groupBy("depth").agg(F.coalesce(F.sum("num"), F.lit(0)).alias("t")).collect()
-    base, before = [], 1
-    for r in sorted(levels, key=lambda r: r["depth"]):
-        base += [F.lit(r["depth"]), F.lit(before)]
-        before += r["t"]
-    start = F.create_map(*base)[F.col("depth")] + F.coalesce(F.sum("num").over(by_depth), F.lit(0))
-    return every.withColumn("dtr", F.when(F.col("num") > 0, start).cast("long")).drop("num")
+    return _with_daughters(root.unionByName(nodes)).drop("num")
+
+
+def write_model(model: DataFrame, path: str) -> None:
+    """Save a model, sorted by node number."""
+    model.repartitionByRange("idx").sortWithinPartitions("idx").write.parquet(path)
+
+
+def read_model(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.parquet(path)
 
 
 class Arrays:
-    """A compiled model as flat arrays, for the walk."""
-
-    def __init__(self, rows: list) -> None:
-        rows = sorted(rows, key=lambda r: r["idx"])
-        self.ch = np.array([ord(r["ch"]) if r["ch"] else -1 for r in rows])
-        self.suf = np.array([r["suf"] or 0 for r in rows])
-        self.logp = np.array([r["logp"] or 0.0 for r in rows])
-        self.log1ml = np.array([r["log1ml"] if r["log1ml"] is not None else 0.0 for r in rows])
-        own = np.array([r["dtr"] if r["dtr"] is not None else -1 for r in rows])
-        starts = np.append(own[own >= 0], len(rows))
-        self.first = own
-        self.last = np.where(own >= 0, starts[np.searchsorted(starts, own, side="right").clip(max=len(starts) - 1)], -1)
-        self.alphabet = 256
-
-    def walk(self, text: str) -> tuple[float, int, int]:
-        """(log2 probability, look-ups, backoffs): each character starts at the longest context of the last."""
-        node, total, looks, backs = 0, 0.0, 0, 0
-        for c in text:
-            code = ord(c)
-            while True:
-                looks += 1
-                a, b = self.first[node], self.last[node]
-                if a >= 0:
-                    i = a + int(np.searchsorted(self.ch[a:b], code))
-                    if i < b and self.ch[i] == code:
-                        total += self.logp[i]
-                        node = i
-                        break
-                total += self.log1ml[node]
-                if node == 0:
-                    total -= np.log2(self.alphabet)
-                    break
-                backs += 1
-                node = self.suf[node]
-            while node and self.first[node] < 0:
-                node = self.suf[node]
-        return total, looks, backs
-
-
-def score_compiled(docs: DataFrame, model: DataFrame, *, most_nodes: int = 20_000_000) -> DataFrame:
-    """(doc_id, log2p, lookups, backoffs) by one pass over each text.
-
-    The model is broadcast only if it has at most ``most_nodes`` nodes; larger ones are scored by joins
-    (:func:`gramloom.operators.smooth.features`).
-    """
+    """A compiled model as flat arrays, for the walk of many cursors at once."""
+
+    def __init__(self, table: pa.Table, alphabet: int = 256) -> None:
+        table = table.sort_by("idx")
+        size = table.num_rows
+
+        def column(name: str, missing: float) -> np.ndarray:
+            return table[name].combine_chunks().fill_null(missing).to_numpy()
+
+        self.suf, self.first, self.depth = column("suf", 0), column("dtr", -1), column("depth", 0)
+        self.logp, self.log1ml = column("logp", 0.0), column("log1ml", 0.0)
+        inner = np.flatnonzero(self.first >= 0)
+        kids = np.diff(np.append(self.first[inner], size))
+        # daughters are numbered in order of their mother and their character
+        self.keys = (np.repeat(inner, kids) << _CODE_BITS) | column("code", 0)[1:]
+        self.hop = np.arange(size)  # where to go on after a match: the longest context with daughters
+        while True:
+            stuck = np.flatnonzero((self.first[self.hop] < 0) & (self.hop > 0))
+            if not len(stuck):
+                break
+            self.hop[stuck] = self.suf[self.hop[stuck]]
+        self.uniform = np.log2(alphabet)
+        self.warm = max(0, int(self.depth.max(initial=0)) - 1)
+
+    def walk(self, codes: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(log2 probability, order of the hit, backoffs) of each character of texts laid end to end.
+
+        Texts are cut into pieces, each warmed up by the characters before it that the longest
+        context holds, so every piece finds the context that one pass over the text would have.
+        """
+        total = len(codes)
+        logp, hit, back = np.zeros(total), np.zeros(total, np.int16), np.zeros(total, np.int32)
+        lengths = np.diff(edges)
+        per = -(-lengths // PIECE)
+        nth = np.arange(int(per.sum())) - np.repeat(np.cumsum(per) - per, per)
+        start = np.repeat(edges[:-1], per) + nth * PIECE
+        stop = np.minimum(start + PIECE, np.repeat(edges[1:], per))
+        begin = np.where(nth > 0, start - np.minimum(self.warm, PIECE * nth), start)
+        order = np.argsort(begin - stop, kind="stable")  # the longest first
+        begin, start, size = begin[order], start[order], (stop - begin)[order]
+        node = np.zeros(len(begin), np.int64)
+        last = max(0, len(self.keys) - 1)
+        for t in range(int(size.max(initial=0))):
+            n = int(np.searchsorted(-size, -t, side="left"))
+            place = begin[:n] + t
+            code = codes[place].astype(np.int64)
+            here = node[:n]
+            gain, tries, found = np.zeros(n), np.zeros(n, np.int32), np.zeros(n, np.int16)
+            todo = np.arange(n)
+            while len(todo):
+                at = here[todo]
+                wanted = (at << _CODE_BITS) | code[todo]
+                j = np.searchsorted(self.keys, wanted)
+                ok = self.keys[np.minimum(j, last)] == wanted if len(self.keys) else np.zeros(len(j), bool)
+                child = j[ok] + 1
+                gain[todo[ok]] += self.logp[child]
+                found[todo[ok]] = self.depth[child]
+                here[todo[ok]] = self.hop[child]
+                todo, at = todo[~ok], at[~ok]
+                gain[todo] += self.log1ml[at]
+                out = at == 0
+                gain[todo[out]] -= self.uniform
+                todo, at = todo[~out], at[~out]
+                tries[todo] += 1
+                here[todo] = self.suf[at]
+            own = np.flatnonzero(place >= start[:n])
+            logp[place[own]], hit[place[own]], back[place[own]] = gain[own], found[own], tries[own]
+        return logp, hit, back
+
+
+def arrays_at(path: str) -> Arrays:
+    """The model's arrays, read once by each process."""
+    if path not in _models:
+        from pyarrow import fs, parquet
+
+        where = urlparse(path)
+        system, inner = (fs.LocalFileSystem(), where.path) if where.scheme in ("", "file") else fs.FileSystem.from_uri(path)
+        _models.clear()
+        _models[path] = Arrays(parquet.read_table(inner, filesystem=system))
+    return _models[path]
+
+
+def codes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(code points of all texts, where each begins); nulls are empty."""
+    texts = [t or "" for t in column.to_pylist()]
+    edges = np.append(0, np.cumsum([len(t) for t in texts])).astype(np.int64)
+    return np.frombuffer("".join(texts).encode("utf-32-le"), "<u4"), edges
+
+
+def _shared(docs: DataFrame, model: DataFrame, most_nodes: int) -> str:
+    ship(docs.sparkSession)
     n = model.count()
     if n > most_nodes:
         raise ValueError(f"{n} nodes: score by joins instead")
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(Arrays(model.select("idx", "ch", "suf", "logp", "log1ml", "dtr").collect()))
+    return written(model.select("idx", "depth", F.expr("ascii(ch)").alias("code"), "suf", "logp", "log1ml", "dtr"))
+
+
+def score_compiled(docs: DataFrame, model: DataFrame, *, most_nodes: int = MOST_NODES) -> DataFrame:
+    """(doc_id, log2p, lookups, backoffs) by one pass over each text; null texts are empty.
+
+    Each scoring process holds the model, so it may have at most ``most_nodes`` nodes; larger ones are
+    scored by joins (:func:`gramloom.operators.smooth.features`).
+    """
+    path = _shared(docs, model, most_nodes)
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            got = [shared.value.walk(t or "") for t in batch.column("text").to_pylist()]
-            cols = list(zip(*got, strict=True)) if got else [(), (), ()]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(cols[0], pa.float64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.int64())], names=["doc_id", "log2p", "lookups", "backoffs"])
+            codes, edges = codes_of(batch.column("text"))
+            logp, hit, back = arrays_at(path).walk(codes, edges)
+            sums = [np.append(0, np.cumsum(x))[edges] for x in (logp, back + 1, back)]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(np.diff(s), t) for s, t in zip(sums, (pa.float64(), pa.int64(), pa.int64()), strict=True))], names=["doc_id", "log2p", "lookups", "backoffs"])
 
     return docs.select("doc_id", "text").mapInArrow(apply, "doc_id long, log2p double, lookups long, backoffs long")
 
 
+def score_positions(docs: DataFrame, model: DataFrame, *, most_nodes: int = MOST_NODES) -> DataFrame:
+    """(doc_id, pos, hit_order, backoffs, log2p) of every character."""
+    path = _shared(docs, model, most_nodes)
+
+    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            codes, edges = codes_of(batch.column("text"))
+            logp, hit, back = arrays_at(path).walk(codes, edges)
+            size = np.diff(edges)
+            ids = batch.column("doc_id").take(pa.array(np.repeat(np.arange(len(size)), size)))
+            pos = np.arange(len(codes)) - np.repeat(edges[:-1], size)
+            for lo in range(0, len(codes), 65_536):
+                cut = slice(lo, lo + 65_536)
+                yield pa.RecordBatch.from_arrays([ids[cut], pa.array(pos[cut]), pa.array(hit[cut].astype(np.int32)), pa.array(back[cut]), pa.array(logp[cut])], names=["doc_id", "pos", "hit_order", "backoffs", "log2p"])
+
+    return docs.select("doc_id", "text").mapInArrow(apply, "doc_id long, pos long, hit_order int, backoffs int, log2p double")
+
+
 def quantized(model: DataFrame, bits: int) -> DataFrame:
     """The model with its logarithms rounded to ``bits`` binary places."""
     unit = float(2**bits)

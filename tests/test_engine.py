@@ -3,6 +3,7 @@ import subprocess
 import sys
 
 import pytest
+from pyspark.sql import functions as F
 
 from gramloom.operators import compiled, counts, smooth
 from gramloom.plans import catalog
@@ -27,15 +28,15 @@ def test_worked_model(spark, toy):
         assert (r.suf, r.dtr) == (suf, dtr)
         for got, want in ((r.logp, logp), (r.log1ml, log1ml)):
             assert got is want is None or abs(got - want) < 1e-4
-    arrays = compiled.Arrays(list(rows.values()))
-    for text in ("abracadabra", "aba", "zzz", "rab"):
-        total, _, backs = arrays.walk(text)
-        seen = [(1, i, text[max(0, i - 2) : i + 1]) for i in range(len(text))]
-        f = smooth.features(spark.createDataFrame(seen, "doc_id long, pos int, w string"), toy, "doc_id", "pos")
-        from pyspark.sql import functions as F
-
-        want = f.agg(F.sum(F.log2(smooth.fold(F.col("f"), "diversity", F.lit(4.0))))).first()[0]
-        assert math.isclose(total, want, abs_tol=1e-9) and backs <= len(text)
+    model = compiled.compile_model(toy, 3, 4.0)
+    docs = spark.createDataFrame(list(enumerate(["abracadabra", "aba", "zzz", "rab", "", None, "abracadabra" * 400])), "doc_id long, text string")
+    got = {r.doc_id: r for r in compiled.score_compiled(docs, model).collect()}
+    f = smooth.features(counts.windows(docs, 3, "doc_id"), toy, "doc_id", "pos")
+    want = {r.doc_id: r.x for r in f.groupBy("doc_id").agg(F.sum(F.log2(smooth.fold(F.col("f"), "diversity", F.lit(4.0)))).alias("x")).collect()}
+    for i, text in ((r.doc_id, r.text) for r in docs.collect()):
+        assert math.isclose(got[i].log2p, want.get(i, 0.0), abs_tol=1e-6) and got[i].backoffs <= len(text or "")
+    each = compiled.score_positions(docs, model).groupBy("doc_id").agg(F.count("*").alias("n"), F.sum("log2p").alias("x"), F.max("hit_order").alias("top")).collect()
+    assert {r.doc_id: r.n for r in each}[6] == 4400 and all(math.isclose(r.x, got[r.doc_id].log2p, abs_tol=1e-6) for r in each) and max(r.top for r in each) == 3
 
 
 def test_counts_of_the_word(toy):
