@@ -2,53 +2,20 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-import zipfile
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-_shipped: set[str] = set()
-
-
-def ship(spark: SparkSession) -> None:
-    """Give executors this package, once per application."""
-    context = spark.sparkContext
-    if context.applicationId in _shipped:
-        return
-    _shipped.add(context.applicationId)
-    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-    archive = os.path.join(tempfile.mkdtemp(), "gramloom.zip")
-    with zipfile.ZipFile(archive, "w") as out:
-        for folder, _, names in os.walk(os.path.join(root, "gramloom")):
-            for name in names:
-                if name.endswith(".py"):
-                    path = os.path.join(folder, name)
-                    out.write(path, os.path.relpath(path, root))
-    context.addPyFile(archive)
-
-
-def scratch(spark: SparkSession) -> str:
-    """A new folder under spark.checkpoint.dir; a temporary one only where that is unset."""
-    context = spark.sparkContext
-    base = context.getConf().get("spark.checkpoint.dir", None)
-    if not base:
-        if not context.getCheckpointDir():
-            context.setCheckpointDir(tempfile.mkdtemp(prefix="gramloom-"))
-        base = context.getCheckpointDir()
-    return f"{base.rstrip('/')}/gramloom/{uuid.uuid4().hex}"
+from gramloom.plans.store import ship, written
 
+__all__ = ["Forest", "batches_of", "components", "in_runs", "runs", "settle", "ship"]
 
 def settle(df: DataFrame) -> DataFrame:
     """Write a table to the shared folder and read it back: short lineage, survives lost executors."""
-    path = scratch(df.sparkSession)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(written(df))
 
 
 def batches_of(arrays: list[np.ndarray | pa.Array], schema: pa.Schema, rows: int = 65_536) -> Iterator[pa.RecordBatch]:

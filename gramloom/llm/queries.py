@@ -12,8 +12,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gramloom.llm import decontaminate, langid, linedup, packing, pii, quality, suffixes, toxicity, warc
-from gramloom.llm.frames import scratch
 from gramloom.llm.jaccard import near_duplicates
+from gramloom.plans.store import scratch
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
