@@ -18,9 +18,9 @@ and so is every document's set.
   by itself, by different tasks, and summed per pair.
 * Hubs first.  Every set is counted against the first set of each of its keys: pairs grow with
   sets, not with the square of a group.  Links found so make components.
-* What is left.  Only keys whose sets are still in different components need more.  Their sets are
-  counted against each other in blocks, by fragment, but for pairs of one component and pairs
-  that one fragment already shows to differ too much.
+* What is left.  Only keys whose sets are still in different components need more.  Their fragments
+  meet in units of two blocks of sets, partial overlaps are summed there, and a unit returns no more
+  links than join components, so no list of all pairs exists.
 
 Equal sets are one node from the start, so groups of copies cost nothing.
 """
@@ -344,30 +344,36 @@ def _with_hub(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _in_blocks(percent: int):
-    """Partial overlaps of one fragment between sets of two blocks that are not in one component yet.
-
-    A pair is left out where this fragment alone has more differences than a link may have in all.
-    """
+    """Links between sets of two blocks that are not in one component yet: partial overlaps of the fragments,
+    summed, and of the links found only as many as join components."""
 
     def work(table: pa.Table) -> Iterator[pa.RecordBatch]:
         table = table.combine_chunks()
-        key = [table[c].to_numpy() for c in ("root", "p", "q", "fragment")]
-        at = np.append(bk.group_starts(*key), len(key[0]))
+        key = [table[c].to_numpy() for c in ("root", "p", "q")]
         name, comp, size = (table[c].to_numpy() for c in ("set_id", "component", "n"))
+        unit = np.append(bk.group_starts(*key), len(name))
         flat, edge = _flat(table)
         count = np.diff(edge)
-        for lo, hi in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
-            m = hi - lo
-            if m < 2 or (comp[lo:hi] == comp[lo]).all():
+        left, right = [], []
+        for lo, hi in zip(unit[:-1].tolist(), unit[1:].tolist(), strict=True):
+            if (comp[lo:hi] == comp[lo]).all():
                 continue
-            common = overlaps(flat[edge[lo] : edge[hi]], np.repeat(np.arange(m), count[lo:hi]), m)
-            n, own, c = size[lo:hi].astype(np.int64), count[lo:hi], comp[lo:hi]
-            need = -(-(n[:, None] + n[None, :]) * percent // (100 + percent))
-            ok = (common > 0) & (c[:, None] != c[None, :])
-            ok &= (own[:, None] - common <= n[:, None] - need) & (own[None, :] - common <= n[None, :] - need)
-            i, j = np.nonzero(np.triu(ok, 1))
-            if len(i):
-                yield from batches_from((name[lo + i], name[lo + j], n[i].astype(np.int32), n[j].astype(np.int32), common[i, j].astype(np.int32)), _PARTIAL)
+            first = bk.group_starts(name[lo:hi])
+            m = len(first)
+            of = np.repeat(np.arange(m), np.diff(np.append(first, hi - lo)))
+            common = overlaps(flat[edge[lo] : edge[hi]], np.repeat(of, count[lo:hi]), m)
+            n, c, ids = size[lo:hi][first].astype(np.int64), comp[lo:hi][first], name[lo:hi][first]
+            link = (100 * common >= percent * (n[:, None] + n[None, :] - common)) & (c[:, None] != c[None, :])
+            forest = Forest(m)
+            place = np.unique(c, return_index=True, return_inverse=True)
+            for i, j in enumerate(place[1][place[2]].tolist()):
+                forest.join(i, j)
+            for i, j in zip(*np.nonzero(np.triu(link, 1)), strict=True):
+                if forest.join(i, j):
+                    left.append(ids[i])
+                    right.append(ids[j])
+        if left:
+            yield from batches_from((np.array(left), np.array(right)), pa.schema([("a", pa.int64()), ("b", pa.int64())]))
 
     return work
 
@@ -432,7 +438,7 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, id_co
     units = placed.join(fragments, "set_id").select("root", "set_id", "component", "fragment", "n", "grams", "own", F.explode(F.expr("sequence(0, blocks - 1)")).alias("other")).select(
         "root", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "fragment", "set_id", "component", "n", "grams"
     )
-    more = _links(in_runs(units, ["root", "p", "q", "fragment"], ["set_id"], _in_blocks(percent), _PARTIAL_DDL), percent)
+    more = in_runs(units, ["root", "p", "q"], ["set_id", "fragment"], _in_blocks(percent), "a long, b long")
 
     linked = components(links.unionByName(more))
     names = linked.withColumnRenamed("node", "set_id").join(sets, "set_id").groupBy("root").agg(F.min("first").alias("name"))
