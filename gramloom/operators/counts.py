@@ -26,11 +26,27 @@ def pieces(docs: DataFrame, n: int, *keep: str, text: str = "text", size: int =
     return cut.select(*keep, F.substring(F.col(text), F.col("__j") * size - lead + 1, lead + size).alias("piece"), lead.alias("lead"), (F.col("__j") * size).alias("first"))
 
 
-def windows(docs: DataFrame, n: int, *keep: str, text: str = "text", every: int = 1) -> DataFrame:
+#: Signs around the texts of a bounded model; they must not occur in texts.
+START, END = "\u0002", "\u0003"
+
+
+def bounded(docs: DataFrame, *, text: str = "text") -> DataFrame:
+    """``docs`` with a start and an end sign around each text, for windows of a bounded model."""
+    return docs.withColumn(text, F.concat(F.lit(START), F.col(text), F.lit(END)))
+
+
+def windows(docs: DataFrame, n: int, *keep: str, text: str = "text", every: int = 1, boundary: str = "process") -> DataFrame:
     """(*keep, pos, w): the window of up to n characters that ends at each position (from 0).
 
+    With ``boundary`` "bounded" texts have a start sign, which is context and never estimated, and an end
+    sign, which is estimated like a character; the alphabet has one more outcome then.
+
     With ``every`` = r only positions whose 1-based number is a multiple of r are made.
     """
+    if boundary not in ("process", "bounded"):
+        raise ValueError(boundary)
+    if boundary == "bounded":
+        return windows(bounded(docs, text=text), n, *keep, text=text, every=every).where("pos > 0")
     cut = pieces(docs, n, *keep, text=text)
     first = (-(F.col("first") + 1)) % every if every > 1 else F.lit(0)
     first = F.pmod(first, F.lit(every))
@@ -46,9 +62,9 @@ def _suffix(k: Column) -> Column:
     return F.substring(F.col("w"), F.length("w") - k + 1, k)
 
 
-def count_windows(docs: DataFrame, n: int, *by: str, text: str = "text") -> DataFrame:
+def count_windows(docs: DataFrame, n: int, *by: str, text: str = "text", boundary: str = "process") -> DataFrame:
     """(*by, w, c): distinct windows with their counts, combined before the exchange."""
-    return windows(docs, n, *by, text=text).groupBy(*by, "w").agg(F.count("*").alias("c"))
+    return windows(docs, n, *by, text=text, boundary=boundary).groupBy(*by, "w").agg(F.count("*").alias("c"))
 
 
 def grams_of(counted: DataFrame, *by: str, m: int = SHARD) -> DataFrame:
@@ -63,9 +79,9 @@ def grams_of(counted: DataFrame, *by: str, m: int = SHARD) -> DataFrame:
     return low.unionByName(high)
 
 
-def count_grams(docs: DataFrame, n: int, *by: str, text: str = "text", m: int = SHARD) -> DataFrame:
+def count_grams(docs: DataFrame, n: int, *by: str, text: str = "text", m: int = SHARD, boundary: str = "process") -> DataFrame:
     """(*by, k, gram, cnt): exact counts of every substring of up to n characters."""
-    return grams_of(count_windows(docs, n, *by, text=text), *by, m=m)
+    return grams_of(count_windows(docs, n, *by, text=text, boundary=boundary), *by, m=m)
 
 
 def with_context(grams: DataFrame, *by: str, m: int = SHARD) -> DataFrame:

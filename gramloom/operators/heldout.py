@@ -7,13 +7,17 @@ Long histories are summed by blocks first, so no task holds a frequent gram's wh
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from gramloom.operators.counts import windows
 from gramloom.sources.corpus import with_offsets
 
 BLOCK = 1 << 16
+#: Orders that are made at every position.
+LOW = 8
 
 
 def stream(docs: DataFrame, n: int) -> DataFrame:
@@ -33,16 +37,26 @@ def _before(events: DataFrame, key: list[str]) -> DataFrame:
     return rows.join(totals, [*key, "__b"]).select("off", "k", (F.col("__base") + F.col("__in")).alias("v"))
 
 
-def asof_features(positions: DataFrame, every: int) -> DataFrame:
-    """(off, f) of each sampled position: counts of all its orders before the position itself."""
+def asof_features(positions: DataFrame, every: int = 1, *, probe: Column | None = None) -> DataFrame:
+    """(off, f) of each sampled position: counts of all its orders before the position itself.
+
+    Sampled is every ``every``-th position, or where ``probe`` holds.  Orders beyond ``LOW`` are made only
+    at positions whose last ``LOW`` characters of context some sample has too.
+    """
+    sampled = positions.where(F.col("off") % every == 0 if probe is None else probe)
+
+    def spread(rows: DataFrame, least: int = 1) -> DataFrame:
+        out = rows.where(F.length("w") >= least).select("off", "w", F.explode(F.sequence(F.lit(least), F.length("w"))).alias("k"))
+        return out.select("off", "k", F.expr("right(w, k)").alias("gram")).withColumn("ctx", F.expr("left(gram, k - 1)"))
 
-    def spread(rows: DataFrame) -> DataFrame:
-        out = rows.select("off", "w", F.explode(F.sequence(F.lit(1), F.length("w"))).alias("k"))
-        return out.select("off", "k", F.substring(F.col("w"), F.length("w") - F.col("k") + 1, F.col("k")).alias("gram")).withColumn("ctx", F.substring(F.col("gram"), F.lit(1), F.col("k") - 1))
+    def near(rows: DataFrame) -> DataFrame:
+        return rows.where(F.length("w") > LOW).withColumn("__near", F.expr(f"left(right(w, {LOW + 1}), {LOW})"))
 
-    probes = spread(positions.where(F.col("off") % every == 0))
+    probes = spread(sampled)
     contexts = probes.select("k", "ctx").distinct()
-    seen = spread(positions).join(contexts, ["k", "ctx"], "left_semi")
+    low = spread(positions.select("off", F.expr(f"right(w, {LOW})").alias("w")))
+    high = spread(near(positions).join(near(sampled).select("__near").distinct(), "__near", "left_semi").select("off", "w"), LOW + 1)
+    seen = low.unionByName(high).join(contexts, ["k", "ctx"], "left_semi")
     first = seen.groupBy("k", "ctx", "gram").agg(F.min("off").alias("off"))
 
     def events(rows: DataFrame, *key: str) -> DataFrame:
@@ -56,6 +70,37 @@ def asof_features(positions: DataFrame, every: int) -> DataFrame:
     return rows.groupBy("off").agg(F.sort_array(F.collect_list(F.struct("k", F.col("c").cast("long").alias("c"), F.col("ext").cast("long").alias("ext"), F.col("num").cast("long").alias("num")))).alias("f"))
 
 
+def marked(positions: DataFrame, marks: list[int], per_point: int) -> tuple[DataFrame, Column]:
+    """``positions`` with the checkpoint that each belongs to, and which are sampled: about ``per_point``
+    evenly between a checkpoint and the one before, so the samples do not grow with the corpus."""
+    mark, step = F.lit(None).cast("long"), F.lit(None).cast("long")
+    for lo, hi in reversed(list(zip([0, *marks[:-1]], marks, strict=True))):
+        inside = F.col("off") <= hi
+        mark, step = F.when(inside, F.lit(hi).cast("long")).otherwise(mark), F.when(inside, F.lit(max(1, (hi - lo) // per_point))).otherwise(step)
+    return positions.withColumn("mark", mark), (mark - F.col("off")) % step == 0
+
+
+def decayed_mean(losses: DataFrame, decay: float = 0.999) -> DataFrame:
+    """(n, parameter, mean): of all losses, each weighted by ``decay`` to the power of the samples since."""
+    rank = F.count("*").over(Window.partitionBy("n", "parameter").orderBy("off"))
+    total = F.count("*").over(Window.partitionBy("n", "parameter"))
+    weighted = losses.withColumn("__w", F.pow(F.lit(decay), (total - rank).cast("double")))
+    return weighted.groupBy("n", "parameter").agg((F.sum(F.col("__w") * F.col("loss")) / F.sum("__w")).alias("mean"))
+
+
+def climb(loss_at: Callable[[float], float], start: float = 4.0, factor: float = 2.0, rounds: int = 12) -> float:
+    """The parameter where hill climbing on its logarithm stops; the step halves where neither side is better."""
+    best, value = start, loss_at(start)
+    for _ in range(rounds):
+        sides = [(loss_at(p), p) for p in (best * factor, best / factor)]
+        low, p = min(sides)
+        if low < value:
+            best, value = p, low
+        else:
+            factor = factor**0.5
+    return best
+
+
 def queue_mean(losses: DataFrame, size: int = 10_000) -> DataFrame:
     """Adds ``mean``: of the last ``size`` losses of each order and parameter."""
     own = Window.partitionBy("n", "parameter").orderBy("off").rowsBetween(-(size - 1), 0)

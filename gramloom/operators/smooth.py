@@ -7,10 +7,15 @@ top order is a fold over it, so a whole grid costs no further look-up.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from gramloom.operators.counts import SHARD
+
 ALPHABET = 256
+BROADCAST_ROWS = 200_000
 GRID = tuple(0.25 * 2**i for i in range(8))
 DISCOUNTS = (0.3, 0.5, 0.6, 0.7, 0.8, 0.9)
 
@@ -18,15 +23,24 @@ DISCOUNTS = (0.3, 0.5, 0.6, 0.7, 0.8, 0.9)
 def features(sampled: DataFrame, grams: DataFrame, *keys: str) -> DataFrame:
     """(*keys, f): for rows with a window ``w``, the counts of each order as an array sorted by order.
 
-    Orders whose context was never extended have ext and num 0.
+    Orders whose context was never extended have ext and num 0.  The lowest orders, whose few contexts
+    every position shares, are looked up in a broadcast table if there are at most ``BROADCAST_ROWS`` of them.
     """
     spread = sampled.select(*keys, "w", F.explode(F.sequence(F.lit(1), F.length("w"))).alias("k")).select(*keys, "k", F.substring(F.col("w"), F.length("w") - F.col("k") + 1, F.col("k")).alias("gram"))
     spread = spread.withColumn("ctx", F.substring(F.col("gram"), F.lit(1), F.col("k") - 1))
     stats = grams.groupBy("k", F.substring(F.col("gram"), F.lit(1), F.col("k") - 1).alias("ctx")).agg(F.sum("cnt").alias("ext"), F.count("*").alias("num"))
-    found = spread.join(stats, ["k", "ctx"], "left").join(grams, ["k", "gram"], "left")
+    common = F.col("k") <= SHARD
+
+    def found(rows: DataFrame, wrap: Callable[[DataFrame], DataFrame]) -> DataFrame:
+        return rows.join(wrap(stats.where(common)), ["k", "ctx"], "left").join(wrap(grams.where(common)), ["k", "gram"], "left")
+
+    small = grams.where(common).limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    low = found(spread.where(common), F.broadcast if small else lambda t: t)
+    high = spread.where(~common).join(stats.where(~common), ["k", "ctx"], "left").join(grams.where(~common), ["k", "gram"], "left")
     zero = F.lit(0).cast("long")
     one = F.struct("k", F.coalesce("cnt", zero).alias("c"), F.coalesce("ext", zero).alias("ext"), F.coalesce("num", zero).alias("num"))
-    return found.groupBy(*keys).agg(F.sort_array(F.collect_list(one)).alias("f"))
+    columns = [*keys, one.alias("x")]
+    return low.select(*columns).unionByName(high.select(*columns)).groupBy(*keys).agg(F.sort_array(F.collect_list("x")).alias("f"))
 
 
 def step(method: str, x: Column, parameter: Column) -> tuple[Column, Column]:
@@ -86,5 +100,6 @@ def upto(f: Column, n: int) -> Column:
 
 def grid(rows: DataFrame, method: str, parameters: tuple[float, ...], orders: list[int], *keep: str) -> DataFrame:
     """(*keep, n, parameter, loss): losses in bits of each row for each top order and parameter."""
-    cells = [F.struct(F.lit(n).alias("n"), F.lit(float(p)).alias("parameter"), (-F.log2(fold(upto(F.col("f"), n), method, F.lit(float(p))))).alias("loss")) for n in orders for p in parameters]
-    return rows.select(*keep, F.explode(F.array(*cells)).alias("x")).select(*keep, "x.n", "x.parameter", "x.loss")
+    each = rows.select(*keep, "f", F.explode(F.array(*[F.lit(float(p)) for p in parameters])).alias("parameter"))
+    cells = [F.struct(F.lit(n).alias("n"), (-F.log2(fold(upto(F.col("f"), n), method, F.col("parameter")))).alias("loss")) for n in orders]
+    return each.select(*keep, "parameter", F.explode(F.array(*cells)).alias("x")).select(*keep, "x.n", "parameter", "x.loss")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -54,27 +54,27 @@ def alphabet(docs: DataFrame, *by: str) -> DataFrame:
     return chars.groupBy(*by, "ch").agg(F.count("*").alias("cnt")).select(*by, "ch", F.expr("ascii(ch)").alias("code"), "cnt")
 
 
+#: Ids whose characters one task adds up.
+IDS = 1 << 12
+
+
 def with_offsets(docs: DataFrame, order: str = "doc_id") -> DataFrame:
-    """Adds ``start_off``, the characters of all documents before.
+    """Adds ``start_off``, the characters of all documents before, in order of an integer id.
 
-    Rows are dealt by ranges of the order column, and each range adds the totals of those before it:
-    no window runs over the whole table in one task.  The driver sees one total per range.
+    Ids are dealt by ranges, and each range adds the totals of those before it: only the totals, one row
+    per ``IDS`` ids, are summed in one task.  Null ids come first.
     """
-    spark = docs.sparkSession
-    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    bounds = docs.select(F.percentile_approx(order, [i / parts for i in range(1, parts)], 10_000)).first()[0] if parts > 1 else []
-    edges = sorted(set(bounds or []))
-    part = F.lit(0)
-    for e in edges:
-        part = part + (F.col(order) > e).cast("int")
-    placed = docs.withColumn("__part", part).withColumn("__chars", F.coalesce(F.length("text"), F.lit(0)).cast("long"))
-    totals = {r["__part"]: r["s"] for r in placed.groupBy("__part").agg(F.sum("__chars").alias("s")).collect()}
-    before, base = 0, []
-    for k in sorted(totals):
-        base += [F.lit(k), F.lit(before)]
-        before += totals[k]
-    from pyspark.sql import Window
-
+    chars = F.coalesce(F.length("text"), F.lit(0)).cast("long")
+    placed = docs.withColumn("__part", F.coalesce(F.floor(F.col(order) / IDS), F.lit(-(1 << 62)))).withColumn("__chars", chars)
+    totals = placed.groupBy("__part").agg(F.sum("__chars").alias("__sum"))
+    before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
+    totals = totals.select("__part", F.coalesce(F.sum("__sum").over(before), F.lit(0)).alias("__base"))
     own = Window.partitionBy("__part").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
-    start = F.coalesce(F.sum("__chars").over(own), F.lit(0)) + (F.create_map(*base)[F.col("__part")] if base else F.lit(0))
-    return placed.withColumn("start_off", start.cast("long")).drop("__part", "__chars")
+    start = F.col("__base") + F.coalesce(F.sum("__chars").over(own), F.lit(0))
+    return placed.join(totals, "__part").withColumn("start_off", start.cast("long")).drop("__part", "__chars", "__base")
+
+
+def deduplicated(docs: DataFrame) -> DataFrame:
+    """Of documents with equal texts the one of least id."""
+    first = docs.groupBy(F.sha2("text", 256).alias("__t")).agg(F.min("doc_id").alias("doc_id"))
+    return docs.join(first.select("doc_id"), "doc_id", "left_semi")
