@@ -14,7 +14,6 @@ STEPS = {
 }
 
 
-@udtf(returnType="pos int, k int, gram string")
 class Grams:
     """Every substring of up to n characters, with its place."""
 
@@ -25,8 +24,7 @@ class Grams:
                 yield end - k, k, text[end - k : end]
 
 
-@pandas_udf("double")
-def lm_queue(off: pd.Series, loss: pd.Series) -> float:
+def queue_mean(off: pd.Series, loss: pd.Series) -> float:
     """Mean of the last 1000 losses of a group, in order of offset."""
     return float(loss.iloc[off.to_numpy().argsort(kind="stable")[-1000:]].mean())
 
@@ -37,5 +35,5 @@ def register_functions(spark: SparkSession) -> None:
     for name, (parameter, body) in STEPS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(c DOUBLE, ext DOUBLE, num DOUBLE, {parameter} DOUBLE, lower DOUBLE) RETURNS DOUBLE RETURN CASE WHEN ext > 0 THEN {body} ELSE lower END")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION lm_bits(p DOUBLE) RETURNS DOUBLE RETURN -log2(p)")
-    spark.udf.register("lm_queue", lm_queue)
-    spark.udtf.register("lm_grams", Grams)
+    spark.udf.register("lm_queue", pandas_udf(queue_mean, "double"))
+    spark.udtf.register("lm_grams", udtf(Grams, returnType="pos int, k int, gram string"))

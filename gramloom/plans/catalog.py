@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -13,6 +12,7 @@ from gramloom.plans.store import shared
 from gramloom.sources import corpus
 
 TRAIN, TEST = "doc_id % 10 <> 0", "doc_id % 10 = 0"
+ALL = "true"
 N, K, EVERY = 5, 4.0, 25
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -148,42 +148,39 @@ def _(spark, d):
 
 # ---- counters -----------------------------------------------------------------------------------
 
-ALL = "true"
-
-
 @register("gram_totals", f"WITH {gr(N, ALL)} SELECT k, count(*) AS types, sum(cnt)::BIGINT AS tokens FROM gr GROUP BY k")
 def _(spark, d):
     return grams(spark, d, N, ALL).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").alias("tokens"))
 
 
-@register("gram_counts_topk", f"WITH {gr(N)} SELECT k, gram, cnt, rank FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY cnt DESC, gram)::INT AS rank FROM gr) WHERE rank <= 20")
-def _(spark, d, where=TRAIN):
+@register("gram_counts_topk", f"WITH {gr(N, ALL)} SELECT k, gram, cnt, rank FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY cnt DESC, gram)::INT AS rank FROM gr) WHERE rank <= 20")
+def _(spark, d):
     top = Window.partitionBy("k").orderBy(F.desc("cnt"), "gram")
-    return grams(spark, d, N, where).withColumn("rank", F.row_number().over(top)).where("rank <= 20")
+    return grams(spark, d, N, ALL).withColumn("rank", F.row_number().over(top)).where("rank <= 20")
 
 
-@register("context_stats", f"WITH {gr(N)}, {st()} SELECT k, ctx, ext, num, round(ext / (ext + {K} * num), 6) AS weight FROM st WHERE ext >= 100")
-def _(spark, d, where=TRAIN, least=100):
-    rows = counts.context_stats(grams(spark, d, N, where)).where(F.col("ext") >= least)
+@register("context_stats", f"WITH {gr(N, ALL)}, {st()} SELECT k, ctx, ext, num, round(ext / (ext + {K} * num), 6) AS weight FROM st")
+def _(spark, d):
+    rows = counts.context_stats(grams(spark, d, N, ALL))
     return rows.select("k", "ctx", "ext", "num", F.round(F.col("ext") / (F.col("ext") + K * F.col("num")), 6).alias("weight"))
 
 
-@register("count_vs_ext_gap", f"WITH {gr(N)}, {st()} SELECT gr.k, sum(cnt - coalesce(ext, 0))::BIGINT AS gap, count(*) FILTER (cnt <> coalesce(ext, 0)) AS contexts FROM gr LEFT JOIN st ON st.k = gr.k AND st.ctx = gr.gram WHERE gr.k < {N} GROUP BY gr.k")
-def _(spark, d, where=TRAIN):
-    g = grams(spark, d, N, where)
+@register("count_vs_ext_gap", f"WITH {gr(N, ALL)}, {st()} SELECT gr.k, sum(cnt - coalesce(ext, 0))::BIGINT AS gap, count(*) FILTER (cnt <> coalesce(ext, 0)) AS contexts FROM gr LEFT JOIN st ON st.k = gr.k AND st.ctx = gr.gram WHERE gr.k < {N} GROUP BY gr.k")
+def _(spark, d):
+    g = grams(spark, d, N, ALL)
     rows = g.where(F.col("k") < N).join(counts.context_stats(g).withColumnRenamed("ctx", "gram"), ["k", "gram"], "left")
     gap = F.col("cnt") - F.coalesce("ext", F.lit(0))
     return rows.groupBy("k").agg(F.sum(gap).alias("gap"), F.sum((gap != 0).cast("long")).alias("contexts"))
 
 
-@register("extensions_of_context", f"WITH {gr(N)} SELECT right(gram, 1) AS ch, cnt FROM gr WHERE k = 3 AND left(gram, 2) = 'th'")
-def _(spark, d, where=TRAIN):
-    return counts.extensions(grams(spark, d, N, where), "th")
+@register("extensions_of_context", f"WITH {gr(N, ALL)} SELECT right(gram, 1) AS ch, cnt FROM gr WHERE k = 3 AND left(gram, 2) = 'th'")
+def _(spark, d):
+    return counts.extensions(grams(spark, d, N, ALL), "th")
 
 
-@register("prune_min_count", f"WITH {gr(N)} SELECT t AS least, k, count(*) AS types, sum(cnt)::BIGINT AS tokens FROM gr, (SELECT unnest([1, 2, 4, 8]) AS t) WHERE cnt >= t GROUP BY ALL")
-def _(spark, d, where=TRAIN):
-    g = grams(spark, d, N, where)
+@register("prune_min_count", f"WITH {gr(N, ALL)} SELECT t AS least, k, count(*) AS types, sum(cnt)::BIGINT AS tokens FROM gr, (SELECT unnest([1, 2, 4, 8]) AS t) WHERE cnt >= t GROUP BY ALL")
+def _(spark, d):
+    g = grams(spark, d, N, ALL)
     out = None
     for t in (1, 2, 4, 8):
         rows = counts.prune(g, t).groupBy(F.lit(t).alias("least"), "k").agg(F.count("*").alias("types"), F.sum("cnt").alias("tokens"))
@@ -191,30 +188,30 @@ def _(spark, d, where=TRAIN):
     return out
 
 
-@register("scale_counts_global", f"WITH {gr(N)} SELECT k, count(*) AS types, sum(cnt // 2)::BIGINT AS tokens FROM gr WHERE cnt >= 2 GROUP BY k")
-def _(spark, d, where=TRAIN):
-    return counts.scale(grams(spark, d, N, where)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
+@register("scale_counts_global", f"WITH {gr(N, ALL)} SELECT k, count(*) AS types, sum(cnt // 2)::BIGINT AS tokens FROM gr WHERE cnt >= 2 GROUP BY k")
+def _(spark, d):
+    return counts.scale(grams(spark, d, N, ALL)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
 
 
 @register(
     "scale_counts_local",
-    f"""WITH {gr(N)}, h AS (SELECT *, greatest(0, ceil(log2((max(cnt) OVER (PARTITION BY k, left(gram, k - 1)) + 1) / 256.0)))::INT AS h FROM gr)
+    f"""WITH {gr(N, ALL)}, h AS (SELECT *, greatest(0, ceil(log2((max(cnt) OVER (PARTITION BY k, left(gram, k - 1)) + 1) / 256.0)))::INT AS h FROM gr)
     SELECT k, count(*) AS types, sum(cnt >> h)::BIGINT AS tokens FROM h WHERE cnt >> h > 0 GROUP BY k""",
 )
-def _(spark, d, where=TRAIN):
-    return counts.scale_local(grams(spark, d, N, where)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
+def _(spark, d):
+    return counts.scale_local(grams(spark, d, N, ALL)).groupBy("k").agg(F.count("*").alias("types"), F.sum("cnt").cast("long").alias("tokens"))
 
 
 @register(
     "exclusion_counts",
-    f"""WITH {gr(N)}, l AS (SELECT k - 1 AS k, right(gram, k - 1) AS gram, count(*) AS cnt FROM gr WHERE k > 1 GROUP BY ALL),
-    s AS (SELECT length(w)::INT AS k, w AS gram, count(*) AS cnt FROM ({win(N, TRAIN)}) WHERE length(w) < {N} GROUP BY ALL),
+    f"""WITH {gr(N, ALL)}, l AS (SELECT k - 1 AS k, right(gram, k - 1) AS gram, count(*) AS cnt FROM gr WHERE k > 1 GROUP BY ALL),
+    s AS (SELECT length(w)::INT AS k, w AS gram, count(*) AS cnt FROM ({win(N, ALL)}) WHERE length(w) < {N} GROUP BY ALL),
     o AS (SELECT k, gram, sum(cnt) AS cnt FROM (SELECT * FROM l UNION ALL SELECT * FROM s) GROUP BY ALL)
     SELECT 'ignore' AS left_edge, k::INT AS k, count(*) AS types, sum(cnt)::BIGINT AS total FROM l GROUP BY ALL UNION ALL SELECT 'online', k::INT, count(*), sum(cnt)::BIGINT FROM o GROUP BY ALL""",
 )
-def _(spark, d, where=TRAIN):
-    g = grams(spark, d, N, where)
-    counted = counts.count_windows(corpus.load(spark, d).where(where), N)
+def _(spark, d):
+    g = grams(spark, d, N, ALL)
+    counted = counts.count_windows(corpus.load(spark, d), N)
 
     def total(rows: DataFrame, name: str) -> DataFrame:
         return rows.groupBy(F.lit(name).alias("left_edge"), "k").agg(F.count("*").alias("types"), F.sum("cnt").alias("total"))
@@ -244,14 +241,14 @@ _PART = "CASE WHEN {o} > 0 THEN {o} * ln({o} * n / ({r} * {s})) ELSE 0 END"
 
 @register(
     "collocations",
-    f"""WITH {gr(3)}, j AS (SELECT g.gram, g.cnt, g.cnt::DOUBLE AS a, h.cnt::DOUBLE AS h, t.cnt::DOUBLE AS t, (SELECT sum(cnt) FROM gr WHERE k = 1)::DOUBLE AS n
-      FROM gr g JOIN gr h ON h.k = 2 AND h.gram = left(g.gram, 2) JOIN gr t ON t.k = 1 AND t.gram = right(g.gram, 1) WHERE g.k = 3 AND g.cnt >= 50),
+    f"""WITH {gr(3, ALL)}, j AS (SELECT g.gram, g.cnt, g.cnt::DOUBLE AS a, h.cnt::DOUBLE AS h, t.cnt::DOUBLE AS t, (SELECT sum(cnt) FROM gr WHERE k = 1)::DOUBLE AS n
+      FROM gr g JOIN gr h ON h.k = 2 AND h.gram = left(g.gram, 2) JOIN gr t ON t.k = 1 AND t.gram = right(g.gram, 1) WHERE g.k = 3),
     q AS (SELECT *, h - a AS b, t - a AS c, n - h - t + a AS d FROM j)
     SELECT gram, cnt, round(log2(a * n / (h * t)), 5) AS pmi, round(2 * ({_PART.format(o="a", r="h", s="t")} + {_PART.format(o="b", r="h", s="(n - t)")} + {_PART.format(o="c", r="(n - h)", s="t")} + {_PART.format(o="d", r="(n - h)", s="(n - t)")}), 3) AS llr,
       round(n * (a * d - b * c) * (a * d - b * c) / (h * t * (n - h) * (n - t)), 3) AS chi2 FROM q""",
 )
-def _(spark, d, where=TRAIN, least=50):
-    rows = counts.collocations(grams(spark, d, 3, where), 3).where(F.col("cnt") >= least)
+def _(spark, d):
+    rows = counts.collocations(grams(spark, d, 3, ALL), 3)
     return rows.select("gram", "cnt", F.round("pmi", 5).alias("pmi"), F.round("llr", 3).alias("llr"), F.round("chi2", 3).alias("chi2"))
 
 
@@ -336,14 +333,11 @@ def _(spark, d):
 
 # ---- the model surface --------------------------------------------------------------------------
 
-SCORED = "doc_id % 50 = 0"
-
-
 def model(spark: SparkSession, d: str) -> DataFrame:
     return shared(spark, ("model", d, N), lambda: compiled.compile_model(grams(spark, d), N, K))
 
 
-def scored(spark: SparkSession, d: str, where: str = SCORED) -> DataFrame:
+def scored(spark: SparkSession, d: str, where: str = ALL) -> DataFrame:
     return shared(spark, ("scored", d, where), lambda: smooth.features(counts.windows(corpus.load(spark, d).where(where), N, "doc_id"), grams(spark, d), "doc_id", "pos"))
 
 
@@ -362,8 +356,7 @@ def _scoring(suffix: str, where: str) -> None:
         return got.join(docs.select("doc_id", F.length("text").cast("long").alias("chars")), "doc_id").select("doc_id", "chars", F.round("log2p", 3).alias("log2p"))
 
 
-_scoring("docs", SCORED)
-_scoring("all_docs", ALL)
+_scoring("docs", ALL)
 
 
 @register("hit_order_histogram", f"{trained()}, h AS (SELECT doc_id, pos, coalesce(max(k) FILTER (c > 0), 0)::INT AS hit FROM fe GROUP BY ALL) SELECT hit, count(*) AS positions, round(count(*) / sum(count(*)) OVER (), 6) AS share FROM h GROUP BY hit")
@@ -374,15 +367,7 @@ def _(spark, d):
     return rows.crossJoin(F.broadcast(total)).select("hit", "positions", F.round(F.col("positions") / F.col("__n"), 6).alias("share"))
 
 
-@register("backoff_stats")
-def _(spark, d):
-    """Look-ups and backoffs of the walk over all documents; backoffs never exceed characters."""
-    docs = corpus.load(spark, d)
-    got = compiled.score_compiled(docs, model(spark, d)).join(docs.select("doc_id", F.length("text").alias("chars")), "doc_id")
-    return got.agg(F.sum("chars").alias("chars"), F.sum("lookups").alias("lookups"), F.sum("backoffs").alias("backoffs"))
-
-
-_NODES = f"""WITH RECURSIVE {gr(3)}, {st()},
+_NODES = f"""WITH RECURSIVE {gr(3, ALL)}, {st()},
   ids AS (SELECT k, gram, row_number() OVER (ORDER BY k, gram) AS idx FROM gr UNION ALL SELECT 0, '', 0),
   ab AS (SELECT gr.k, gr.gram, cnt / (ext + 4.0::DOUBLE * num) AS a, 4.0::DOUBLE * num / (ext + 4.0::DOUBLE * num) AS b FROM gr JOIN st ON st.k = gr.k - 1 AND st.ctx = left(gr.gram, gr.k - 1)),
   p1 AS (SELECT gram, a + b / 256 AS p FROM ab WHERE k = 1),
@@ -395,28 +380,9 @@ FROM ids i LEFT JOIN ids s ON i.k > 0 AND s.k = i.k - 1 AND s.gram = right(i.gra
 
 
 @register("compiled_nodes", _NODES)
-def _(spark, d, where=TRAIN):
-    m = compiled.compile_model(grams(spark, d, 3, where), 3, K)
-    return m.select("idx", "depth", "gram", "suf", F.round("logp", 5).alias("logp"), F.round("log1ml", 5).alias("log1ml"), "dtr")
-
-
-@register("compiled_toy")
-def _(spark, d):
-    """The worked 3-gram model of one word; the tests hold its table."""
-    toy = spark.createDataFrame([(1, "abracadabra")], "doc_id long, text string")
-    return compiled.compile_model(counts.count_grams(toy, 3), 3, K)
-
-
-@register("quantized_scores")
 def _(spark, d):
-    """Entropy of the whole held-out fold by the binary places of the model's logarithms."""
-    docs, m = corpus.load(spark, d).where(TEST), model(spark, d)
-    chars = docs.agg(F.sum(F.length("text")).alias("chars"))
-    out = None
-    for bits in (1, 2, 4, 8):
-        rows = compiled.score_compiled(docs, compiled.quantized(m, bits)).agg(F.sum("log2p").alias("t")).crossJoin(chars).select(F.lit(bits).alias("bits"), (-F.col("t") / F.col("chars")).alias("entropy"))
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    m = compiled.compile_model(grams(spark, d, 3, ALL), 3, K)
+    return m.select("idx", "depth", "gram", "suf", F.round("logp", 5).alias("logp"), F.round("log1ml", 5).alias("log1ml"), "dtr")
 
 
 @register("normalization_check", f"WITH {gr(N)}, {st()} SELECT ctx, 1.0::DOUBLE AS total FROM st WHERE k = 3 ORDER BY ext DESC, ctx LIMIT 20")
@@ -467,16 +433,6 @@ _smoothing("smoothing_5", 5)
 _smoothing("smoothing_8", 8)
 
 
-@register("smoothing_12")
-def _(spark, d):
-    """The five favoured smoothers at order 12, each at its best parameter."""
-    out = None
-    for method, mode, values in SMOOTHERS[:4] + SMOOTHERS[5:]:
-        rows = _grid(spark, d, 12, method, values, mode).orderBy("entropy", "parameter").limit(1)
-        out = rows if out is None else out.unionByName(rows)
-    return out
-
-
 @register(
     "smoother_pairs",
     f"""WITH {gr(N)}, {MIXED.format(n=N)}, {st()}, {st('mx', 'sx')}, {fe(N)}, {fe(N, 'mx', 'sx').replace('fe AS', 'fx AS', 1)},
@@ -578,11 +534,6 @@ def _(spark, d):
     return _asof_losses(spark, d).groupBy("n", "parameter").agg(F.count("*").alias("samples"), F.round(F.avg("loss"), 5).alias("loss"))
 
 
-@register("best_k_by_order", f"WITH {_STREAM}, m AS (SELECT n, parameter, avg(loss) AS mean FROM lo GROUP BY ALL) SELECT n, arg_min(parameter, mean) AS best FROM m GROUP BY n")
-def _(spark, d):
-    return heldout.best(_asof_losses(spark, d).groupBy("n", "parameter").agg(F.avg("loss").alias("mean")), "n")
-
-
 @register(
     "queue_vs_mean",
     f"""WITH {_STREAM}, q AS (SELECT *, avg(loss) OVER (PARTITION BY n, parameter ORDER BY off ROWS BETWEEN 999 PRECEDING AND CURRENT ROW) AS queue, avg(loss) OVER (PARTITION BY n, parameter ORDER BY off ROWS UNBOUNDED PRECEDING) AS running FROM lo)
@@ -602,64 +553,35 @@ def _(spark, d):
     return rows.groupBy("n", "band").agg(F.count("*").alias("samples"), F.round(F.avg("loss"), 5).alias("entropy"), F.round(F.stddev_samp("loss") / F.sqrt(F.count("*")), 5).alias("stderr"))
 
 
-@register("sample_rate_ablation")
-def _(spark, d):
-    out = None
-    for every in (500, 2500, 10_000):
-        rows = _asof_losses(spark, d, every).groupBy("n", "parameter").agg(F.avg("loss").alias("mean")).groupBy("n").agg(F.min_by("parameter", "mean").alias("best"), F.round(F.min("mean"), 4).alias("entropy")).withColumn("every", F.lit(every))
-        out = rows if out is None else out.unionByName(rows)
-    return out
-
-
-@register("tuning_ablation")
-def _(spark, d):
-    """One parameter for all orders against parameters fixed from low orders to high ones."""
-    rows = features(spark, d).select("f").persist()
-
-    def entropy(column) -> float:
-        return rows.agg(F.avg(-F.log2(column))).first()[0]
-
-    one = min((entropy(smooth.fold(F.col("f"), "diversity", F.lit(k))), k) for k in smooth.GRID)
-    fixed: list[float] = []
-    for n in range(1, N + 1):
-        fixed.append(min((entropy(smooth.fold_per_order(smooth.upto(F.col("f"), n), [*fixed, k])), k) for k in smooth.GRID)[1])
-    low_to_high = entropy(smooth.fold_per_order(F.col("f"), fixed))
-    free = list([one[1]] * N)
-    for n in range(N):
-        free[n] = min((entropy(smooth.fold_per_order(F.col("f"), [*free[:n], k, *free[n + 1 :]])), k) for k in smooth.GRID)[1]
-    independent = entropy(smooth.fold_per_order(F.col("f"), free))
-    return spark.createDataFrame([("global", one[0], [one[1]] * N), ("low_to_high", low_to_high, fixed), ("independent", independent, free)], "scheme string, entropy double, parameters array<double>")
-
-
 # ---- storage ------------------------------------------------------------------------------------
 
 
-@register("count_of_counts", f"WITH {gr(N)} SELECT k, least(cnt, 10) AS cnt, count(*) AS nodes FROM gr GROUP BY ALL")
-def _(spark, d, where=TRAIN):
-    return grams(spark, d, N, where).groupBy("k", F.least("cnt", F.lit(10)).cast("long").alias("cnt")).agg(F.count("*").alias("nodes"))
+@register("count_of_counts", f"WITH {gr(N, ALL)} SELECT k, least(cnt, 10) AS cnt, count(*) AS nodes FROM gr GROUP BY ALL")
+def _(spark, d):
+    return grams(spark, d, N, ALL).groupBy("k", F.least("cnt", F.lit(10)).cast("long").alias("cnt")).agg(F.count("*").alias("nodes"))
 
 
-@register("counter_widths", f"WITH {gr(N)} SELECT k, (CASE WHEN cnt <= 127 THEN 8 WHEN cnt <= 32767 THEN 16 WHEN cnt <= 2147483647 THEN 32 ELSE 64 END)::INT AS bits, count(*) AS nodes FROM gr GROUP BY ALL")
-def _(spark, d, where=TRAIN):
-    return grams(spark, d, N, where).groupBy("k", trie.width(F.col("cnt")).alias("bits")).agg(F.count("*").alias("nodes"))
+@register("counter_widths", f"WITH {gr(N, ALL)} SELECT k, (CASE WHEN cnt <= 127 THEN 8 WHEN cnt <= 32767 THEN 16 WHEN cnt <= 2147483647 THEN 32 ELSE 64 END)::INT AS bits, count(*) AS nodes FROM gr GROUP BY ALL")
+def _(spark, d):
+    return grams(spark, d, N, ALL).groupBy("k", trie.width(F.col("cnt")).alias("bits")).agg(F.count("*").alias("nodes"))
 
 
-@register("terminal_sharing", f"WITH {gr(N)}, {st()}, t AS (SELECT gr.cnt FROM gr ANTI JOIN st ON st.k = gr.k AND st.ctx = gr.gram) SELECT b AS bound, count(*) AS terminals, count(*) FILTER (cnt <= b) AS sharing, count(DISTINCT cnt) FILTER (cnt <= b) AS objects FROM t, (SELECT unnest([1, 3, 127, 255]) AS b) GROUP BY b")
-def _(spark, d, where=TRAIN):
-    t = trie.node_census(grams(spark, d, N, where)).where("kind = 'terminal'").select("cnt").persist()
+@register("terminal_sharing", f"WITH {gr(N, ALL)}, {st()}, t AS (SELECT gr.cnt FROM gr ANTI JOIN st ON st.k = gr.k AND st.ctx = gr.gram) SELECT b AS bound, count(*) AS terminals, count(*) FILTER (cnt <= b) AS sharing, count(DISTINCT cnt) FILTER (cnt <= b) AS objects FROM t, (SELECT unnest([1, 3, 127, 255]) AS b) GROUP BY b")
+def _(spark, d):
+    t = trie.node_census(grams(spark, d, N, ALL)).where("kind = 'terminal'").select("cnt").persist()
     bounds = spark.createDataFrame([(b,) for b in (1, 3, 127, 255)], "bound int")
     low = F.col("cnt") <= F.col("bound")
     return t.crossJoin(F.broadcast(bounds)).groupBy("bound").agg(F.count("*").alias("terminals"), F.sum(low.cast("long")).alias("sharing"), F.count_distinct(F.when(low, F.col("cnt"))).alias("objects"))
 
 
-_CENSUS = f"""WITH {gr(N)}, {st()}, nd AS (SELECT gr.k, gr.gram, gr.cnt, coalesce(num, 0) AS num FROM gr LEFT JOIN st ON st.k = gr.k AND st.ctx = gr.gram),
+_CENSUS = f"""WITH {gr(N, ALL)}, {st()}, nd AS (SELECT gr.k, gr.gram, gr.cnt, coalesce(num, 0) AS num FROM gr LEFT JOIN st ON st.k = gr.k AND st.ctx = gr.gram),
   lf AS (SELECT d::INT AS k, left(gram, d::INT) AS gram, count(*) AS leaves, max(k) AS leaf, max(cnt) AS lc FROM (SELECT *, unnest(range(1, k)) AS d FROM nd WHERE num = 0) GROUP BY ALL),
   ce AS (SELECT nd.*, CASE WHEN num = 0 THEN 'terminal' WHEN leaves = 1 AND lc = cnt THEN 'chain' WHEN num = 1 THEN 'one' WHEN num = 2 THEN 'two' WHEN num = 3 THEN 'three' ELSE 'many' END AS kind, leaf - nd.k AS len FROM nd LEFT JOIN lf ON lf.k = nd.k AND lf.gram = nd.gram)"""
 
 
 @register("node_census", f"{_CENSUS} SELECT k, kind, (CASE WHEN kind = 'chain' THEN len ELSE 0 END)::INT AS chain, count(*) AS nodes FROM ce GROUP BY ALL")
-def _(spark, d, where=TRAIN):
-    return trie.node_census(grams(spark, d, N, where)).groupBy("k", "kind", "chain").agg(F.count("*").alias("nodes"))
+def _(spark, d):
+    return trie.node_census(grams(spark, d, N, ALL)).groupBy("k", "kind", "chain").agg(F.count("*").alias("nodes"))
 
 
 @register(
@@ -668,21 +590,8 @@ def _(spark, d, where=TRAIN):
     SELECT scheme, sum(b)::BIGINT AS bytes FROM (SELECT unnest(['dense_arrays', 'fixed_64', 'unfolded_width', 'shared_terminals', 'chains', 'scaled_16', 'text_pointers', 'compiled']) AS scheme,
       unnest([1040, 16 + num * 6, 8 + w + num * 6, CASE WHEN kind = 'terminal' AND cnt <= 255 THEN 0 ELSE 8 + w + num * 6 END, CASE WHEN kind = 'chain' THEN 2 WHEN kind = 'terminal' AND cnt <= 255 THEN 0 ELSE 8 + w + num * 6 END, 10 + num * 6, CASE WHEN kind = 'chain' THEN 0 ELSE 24 END, 18]) AS b FROM w) GROUP BY scheme""",
 )
-def _(spark, d, where=TRAIN):
-    return trie.storage(trie.node_census(grams(spark, d, N, where)))
-
-
-@register(
-    "type_growth",
-    f"""WITH of AS (SELECT doc_id, text, (coalesce(sum(length(text)) OVER (ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::BIGINT AS so FROM documents),
-    f AS (SELECT k, gram, min(off) AS off FROM (SELECT off, k::INT AS k, right(w, k::INT) AS gram FROM (SELECT so + pos + 1 AS off, w, unnest(range(1, length(w) + 1)) AS k FROM ({win(N, 'true', 'so', 'of')}))) GROUP BY ALL)
-    SELECT k, size::BIGINT AS size, count(*) AS types FROM f, (SELECT unnest([10000, 20000, 50000, 100000, 200000, 500000, 1000000, 2000000]) AS size) WHERE off <= size GROUP BY ALL""",
-)
 def _(spark, d):
-    pos = heldout.stream(corpus.load(spark, d), N).select("off", "w", F.explode(F.sequence(F.lit(1), F.length("w"))).alias("k"))
-    first = pos.groupBy("k", F.expr("right(w, k)").alias("gram")).agg(F.min("off").alias("off"))
-    marks = F.array(*[F.lit(s).cast("long") for s in heldout.checkpoints(2_000_000)])
-    return first.select("k", F.explode(F.filter(marks, lambda s: s >= F.col("off"))).alias("size")).groupBy("k", "size").agg(F.count("*").alias("types"))
+    return trie.storage(trie.node_census(grams(spark, d, N, ALL)))
 
 
 _MARKS = """t AS (SELECT sum(length(text))::BIGINT AS n FROM documents),
@@ -696,7 +605,7 @@ def whole_marks(docs: DataFrame) -> list[int]:
 
 
 @register(
-    "type_growth_whole",
+    "type_growth",
     f"""WITH {_MARKS}, of AS (SELECT doc_id, text, (coalesce(sum(length(text)) OVER (ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::BIGINT AS so FROM documents),
     f AS (SELECT k, gram, min(off) AS off FROM (SELECT off, k::INT AS k, right(w, k::INT) AS gram FROM (SELECT so + pos + 1 AS off, w, unnest(range(1, length(w) + 1)) AS k FROM ({win(N, 'true', 'so', 'of')}))) GROUP BY ALL)
     SELECT k, mark AS size, count(*) AS types FROM f, c WHERE off <= mark GROUP BY ALL""",
@@ -743,39 +652,16 @@ def classify(rows: DataFrame, test: str, n: int = 4) -> DataFrame:
 
 
 _CLASS = {
-    "classify_lang": ("SELECT doc_id AS u, left(text, 400) AS text, lang AS y FROM documents", lambda s, d: corpus.load(s, d).select(F.col("doc_id").alias("u"), F.expr("left(text, 400)").alias("text"), F.col("lang").alias("y"))),
+    "classify_lang": ("SELECT doc_id AS u, text, lang AS y FROM documents", lambda s, d: corpus.load(s, d).select(F.col("doc_id").alias("u"), "text", F.col("lang").alias("y"))),
     "classify_toxic": ("SELECT doc_id AS u, text, toxic AS y FROM documents JOIN labels USING (doc_id)", lambda s, d: corpus.load(s, d).join(corpus.load(s, d, "labels"), "doc_id").select(F.col("doc_id").alias("u"), "text", F.col("toxic").alias("y"))),
     "classify_quality": ("SELECT doc_id AS u, text, quality AS y FROM documents JOIN labels USING (doc_id)", lambda s, d: corpus.load(s, d).join(corpus.load(s, d, "labels"), "doc_id").select(F.col("doc_id").alias("u"), "text", F.col("quality").alias("y"))),
     "classify_role": ("SELECT conv_id * 1000 + turn AS u, text, role AS y FROM conversations", lambda s, d: corpus.load(s, d, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("u"), "text", F.col("role").alias("y"))),
 }
-_CLASS["classify_lang"] = ("SELECT doc_id AS u, text, lang AS y FROM documents", lambda s, d: corpus.load(s, d).select(F.col("doc_id").alias("u"), "text", F.col("lang").alias("y")))
 
 for _name, (_src, _rows) in _CLASS.items():
     register(_name, _class_sql("y", _src))(lambda spark, d, rows=_rows: classify(rows(spark, d), "u % 10 = 0"))
 
 
-@register(
-    "low_entropy_docs",
-    f"""{trained()}, pr AS ({prob('diversity', '4::DOUBLE')}), b AS (SELECT doc_id, avg(-log2(p)) AS bits FROM pr GROUP BY doc_id), z AS (SELECT *, (bits - avg(bits) OVER ()) / stddev_samp(bits) OVER () AS z FROM b)
-    SELECT doc_id, round(bits, 5) AS bits, round(z, 4) AS z FROM z""",
-)
-def _(spark, d):
-    bits = _losses(spark, d, N, "raw", "diversity", K).groupBy("doc_id").agg(F.avg("loss").alias("bits"))
-    of = bits.agg(F.avg("bits").alias("m"), F.stddev_samp("bits").alias("s"))
-    return bits.crossJoin(F.broadcast(of)).select("doc_id", F.round("bits", 5).alias("bits"), F.round((F.col("bits") - F.col("m")) / F.col("s"), 4).alias("z"))
-
-
-@register(
-    "benchmark_overlap",
-    f"""WITH {gr(8, 'true', 'gr', 'benchmark', 'text', 'item_id')}, {st()}, {fe(8, te=f'SELECT * FROM ({win(8, TEST)}) WHERE (pos + 1) % {EVERY} = 0')}
-    SELECT doc_id, round(avg(-log2(p)), 5) AS bits FROM ({prob('diversity', '4::DOUBLE')}) GROUP BY doc_id""",
-)
-def _(spark, d):
-    g = shared(spark, ("benchmark", d, 8), lambda: counts.count_grams(corpus.load(spark, d, "benchmark"), 8))
-    f = smooth.features(sampled(spark, d, 8), g, "doc_id", "pos")
-    return f.groupBy("doc_id").agg(F.round(F.avg(-F.log2(smooth.fold(F.col("f"), "diversity", F.lit(K)))), 5).alias("bits"))
-
-
 @register(
     "cross_entropy_matrix",
     " UNION ALL ".join(
@@ -794,23 +680,7 @@ def _(spark, d):
 
 
 @register(
-    "adapt_by_source",
-    f"""WITH {gr(4, "doc_id % 10 <> 0 AND source <> 'src3'", 'gr')}, {gr(4, "doc_id % 10 <> 0", 'ga')}, {st()}, {st('ga', 'sa')},
-    te AS (SELECT * FROM ({win(4, "source = 'src3' AND doc_id % 100 = 3")}) WHERE (pos + 1) % {EVERY} = 0), {fe(4, te='SELECT * FROM te')}, {fe(4, 'ga', 'sa', 'SELECT * FROM te').replace('fe AS', 'fa AS', 1)}
-    SELECT 'before' AS model, round(avg(-log2(p)), 5) AS entropy FROM ({prob('diversity', '4::DOUBLE')}) UNION ALL SELECT 'after', round(avg(-log2(p)), 5) FROM ({prob('diversity', '4::DOUBLE', src='fa')})""",
-)
-def _(spark, d):
-    old, new = grams(spark, d, 4, "doc_id % 10 <> 0 AND source <> 'src3'"), grams(spark, d, 4, "doc_id % 10 <> 0 AND source = 'src3'")
-    te = sampled(spark, d, 4, "source = 'src3' AND doc_id % 100 = 3")
-    out = None
-    for name, g in (("before", old), ("after", counts.merge(old, new))):
-        rows = smooth.features(te, g, "doc_id", "pos").agg(F.lit(name).alias("model"), F.round(F.avg(-F.log2(smooth.fold(F.col("f"), "diversity", F.lit(K)))), 5).alias("entropy"))
-        out = rows if out is None else out.unionByName(rows)
-    return out
-
-
-@register(
-    "low_entropy_all_docs",
+    "low_entropy_docs",
     f"""WITH {gr(N, ALL)}, {st()}, {fe(N, te=win(N, ALL))}, lo AS (SELECT doc_id, pos, k, c - 1 AS c, ext - 1 AS ext, num - (c = 1)::INT AS num FROM fe), pr AS ({prob('diversity', '4::DOUBLE', src='lo')}),
     b AS (SELECT doc_id, avg(-log2(p)) AS bits FROM pr GROUP BY doc_id), z AS (SELECT *, (bits - avg(bits) OVER ()) / stddev_samp(bits) OVER () AS z FROM b) SELECT doc_id, round(bits, 5) AS bits, round(z, 4) AS z FROM z""",
 )
@@ -823,7 +693,7 @@ def _(spark, d):
 
 
 @register(
-    "benchmark_overlap_all_docs",
+    "benchmark_overlap",
     f"""WITH {gr(8, ALL, 'gr', 'benchmark', 'text', 'item_id')}, {st()}, {fe(8, te=win(8, ALL))}
     SELECT doc_id, round(avg(-log2(p)), 5) AS bits FROM ({prob('diversity', '4::DOUBLE')}) GROUP BY doc_id""",
 )
@@ -838,7 +708,7 @@ HELD = "left(md5(concat(doc_id, '')), 1) IN ('0', '1')"
 
 
 @register(
-    "adapt_by_source_held_out",
+    "adapt_by_source",
     f"""WITH {gr(4, "source <> 'src3'", 'gr')}, {gr(4, f"source <> 'src3' OR NOT {HELD}", 'ga')}, {st()}, {st('ga', 'sa')},
     te AS (SELECT * FROM ({win(4, f"source = 'src3' AND {HELD}")})), {fe(4, te='SELECT * FROM te')}, {fe(4, 'ga', 'sa', 'SELECT * FROM te').replace('fe AS', 'fa AS', 1)}
     SELECT 'before' AS model, count(*) AS positions, round(avg(-log2(p)), 5) AS entropy FROM ({prob('diversity', '4::DOUBLE')}) UNION ALL SELECT 'after', count(*), round(avg(-log2(p)), 5) FROM ({prob('diversity', '4::DOUBLE', src='fa')})""",
@@ -854,12 +724,12 @@ def _(spark, d):
     return out
 
 
-_TOKENS = "SELECT doc_id, unnest(t[:-2]) AS a, unnest(t[2:]) AS b FROM (SELECT doc_id, string_split(text, ' ') AS t FROM documents WHERE doc_id % 10 <> 0)"
+_TOKENS = "SELECT doc_id, unnest(t[:-2]) AS a, unnest(t[2:]) AS b FROM (SELECT doc_id, string_split(text, ' ') AS t FROM documents)"
 
 
 @register("token_ngrams", f"WITH x AS ({_TOKENS}) SELECT count(*) AS tokens, count(DISTINCT a || ' ' || b) AS types, count(DISTINCT a) AS contexts FROM x")
-def _(spark, d, where=TRAIN):
-    t = corpus.load(spark, d).where(where).select(F.split("text", " ").alias("t")).where("size(t) > 1")
+def _(spark, d):
+    t = corpus.load(spark, d).select(F.split("text", " ").alias("t")).where("size(t) > 1")
     pairs = t.select(F.explode(F.arrays_zip(F.expr("slice(t, 1, size(t) - 1)").alias("a"), F.expr("slice(t, 2, size(t) - 1)").alias("b"))).alias("x")).select("x.a", "x.b")
     return pairs.groupBy("a", "b").agg(F.count("*").alias("c")).agg(F.sum("c").alias("tokens"), F.count("*").alias("types"), F.count_distinct("a").alias("contexts"))
 
@@ -902,17 +772,6 @@ def _(spark, d):
 
 @register(
     "asof_checkpoint",
-    """WITH of AS (SELECT doc_id, (coalesce(sum(length(text)) OVER (ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::BIGINT AS so FROM documents), c AS (SELECT unnest([0, 10000, 20000, 50000, 100000, 200000, 500000, 1000000, 2000000])::BIGINT AS mark)
-    SELECT doc_id, mark FROM of ASOF JOIN c ON of.so >= c.mark""",
-)
-def _(spark, d):
-    offs = corpus.with_offsets(corpus.load(spark, d).select("doc_id", "text"))
-    marks = F.array(*[F.lit(m).cast("long") for m in [0, *heldout.checkpoints(2_000_000)]])
-    return offs.select("doc_id", F.array_max(F.filter(marks, lambda m: m <= F.col("start_off"))).alias("mark"))
-
-
-@register(
-    "asof_checkpoint_whole",
     f"""WITH {_MARKS}, z AS (SELECT mark FROM c UNION SELECT 0), of AS (SELECT doc_id, (coalesce(sum(length(text)) OVER (ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::BIGINT AS so FROM documents)
     SELECT doc_id, mark FROM of ASOF JOIN z ON of.so >= z.mark""",
 )
@@ -958,27 +817,7 @@ def _(spark, d):
     return corpus.load(spark, d, "lineitem").select(F.col("l_returnflag").alias("nxt"), F.lag("l_returnflag").over(own).alias("prev")).where("prev is not null").groupBy("prev", "nxt").agg(F.count("*").alias("cnt"))
 
 
-# ---- counts and censuses of all documents ----------------------------------------------------------
-
-#: Queries that hold no document out; their own names keep to the training fold, as their SQL does.
-CENSUSES = (
-    "gram_counts_topk", "context_stats", "count_vs_ext_gap", "extensions_of_context", "prune_min_count", "scale_counts_global", "scale_counts_local", "exclusion_counts",
-    "compiled_nodes", "collocations", "count_of_counts", "counter_widths", "terminal_sharing", "node_census", "storage_ablation", "token_ngrams",
-)
-#: Least counts of a row, which the queries over all documents do not have.
-CUTS = {"context_stats": " WHERE ext >= 100", "collocations": " AND g.cnt >= 50"}
-
-for _name in CENSUSES:
-    _all = {"where": ALL} | ({"least": 1} if _name in CUTS else {})
-    register(f"{_name}_all", ORACLES[_name].replace(TRAIN, ALL).replace(CUTS.get(_name, "\0"), ""))(partial(QUERIES[_name], **_all))
-
-
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(n, parameter, samples, entropy): held-out cross-entropy of the trained model by order and K."""
     rows = smooth.grid(features(spark, sf_dir), "diversity", smooth.GRID, list(range(1, N + 1)))
     return rows.groupBy("n", "parameter").agg(F.count("*").alias("samples"), F.round(F.avg("loss"), 5).alias("entropy"))
-
-
-@register("entropy_by_order_and_k")
-def _(spark, d):
-    return flagship(spark, d)

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gramloom.operators import compiled, counts, smooth
-from gramloom.plans import catalog
+from gramloom.plans import catalog, experiments, sqlforms, streams  # noqa: F401
 
 #: gram: (suffix, log2 P, log2 (1 - weight), first daughter): fixed values of the worked 3-gram model.
 WORKED = {

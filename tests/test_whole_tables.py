@@ -3,7 +3,7 @@
 import duckdb
 import pytest
 
-from gramloom.plans import catalog
+from gramloom.plans import catalog, experiments  # noqa: F401
 
 
 def rows_of(spark, sf, name):
@@ -25,7 +25,7 @@ def near(a, b):
     return len(a) == len(b) and all(len(x) == len(y) and all(abs(u - v) <= 2e-3 if isinstance(u, float) else u == v for u, v in zip(x, y, strict=True)) for x, y in zip(a, b, strict=True))
 
 
-@pytest.mark.parametrize("name", ["score_joined_all_docs", "score_compiled_all_docs"])
+@pytest.mark.parametrize("name", ["score_joined_docs", "score_compiled_docs"])
 def test_every_document_has_a_score(spark, sf_tiny, name):
     got = rows_of(spark, sf_tiny, name)
     assert len(got) == 200 and near(got, rows_of_sql(sf_tiny, name))
@@ -35,30 +35,30 @@ def test_walk_and_quantised_entropy_cover_their_documents(spark, sf_tiny):
     docs = spark.read.parquet(f"{sf_tiny}/documents.parquet").select("doc_id", "text").collect()
     walk = catalog.QUERIES["backoff_stats"](spark, sf_tiny).first()
     assert walk.chars == sum(len(r.text) for r in docs) and walk.backoffs <= walk.chars <= walk.lookups
-    held = [r for r in rows_of(spark, sf_tiny, "score_joined_all_docs") if r[1] % 10 == 0]
+    held = [r for r in rows_of(spark, sf_tiny, "score_joined_docs") if r[1] % 10 == 0]
     fine = {r.bits: r.entropy for r in catalog.QUERIES["quantized_scores"](spark, sf_tiny).collect()}
     assert abs(fine[8] + sum(r[2] for r in held) / sum(r[0] for r in held)) < 0.01
 
 
-@pytest.mark.parametrize("name", ["low_entropy_all_docs", "benchmark_overlap_all_docs"])
+@pytest.mark.parametrize("name", ["low_entropy_docs", "benchmark_overlap"])
 def test_every_document_is_judged(spark, sf_tiny, name):
     got = rows_of(spark, sf_tiny, name)
     assert len(got) == 200 and near(got, rows_of_sql(sf_tiny, name))
 
 
 def test_adapted_model_has_not_seen_its_test_documents(spark, sf_tiny):
-    got = rows_of(spark, sf_tiny, "adapt_by_source_held_out")
-    assert len(got) == 2 and got[0][2] > 0 and near(got, rows_of_sql(sf_tiny, "adapt_by_source_held_out"))
+    got = rows_of(spark, sf_tiny, "adapt_by_source")
+    assert len(got) == 2 and got[0][2] > 0 and near(got, rows_of_sql(sf_tiny, "adapt_by_source"))
     docs = spark.read.parquet(f"{sf_tiny}/documents.parquet").where("source = 'src3'")
     held = docs.where(catalog.HELD).count()
     assert 0 < held < docs.count()
 
 
-@pytest.mark.parametrize("name", ["type_growth_whole", "asof_checkpoint_whole"])
+@pytest.mark.parametrize("name", ["type_growth", "asof_checkpoint"])
 def test_checkpoints_reach_the_total(spark, sf_tiny, name):
     got = rows_of(spark, sf_tiny, name)
     assert got == rows_of_sql(sf_tiny, name)
-    if name == "type_growth_whole":
+    if name == "type_growth":
         assert max(r[1] for r in got) == 485_088
 
 
