@@ -1,7 +1,8 @@
 """The registered query of each training-data operator, with production parameters.
 
-None of them has SQL: archives, alignments, tokenizers, trained models and exact similarity joins are
-beyond it, and each is tested against a brute-force version, a round trip or held-out labels instead.
+Archives, similarity joins and repeated strings have SQL for their results.  Alignments, tokenizers and
+trained models are beyond it; they are tested against a brute-force version, a round trip or held-out
+labels instead.
 """
 
 from __future__ import annotations
@@ -83,4 +84,32 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     )
 }
 
-ORACLES: dict[str, str] = {}
+_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+
+ORACLES: dict[str, str] = {
+    "op1_warc_archives": """
+        WITH d AS (SELECT page_id, strlen(coalesce(html, '')) AS n, sha256(coalesce(html, '')) AS s FROM pages),
+        f AS (SELECT s, min(page_id) AS first FROM d WHERE n >= 100 GROUP BY s HAVING count(*) > 1)
+        SELECT page_id, n::BIGINT AS payload_bytes, d.s AS payload_digest, CASE WHEN first <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+          CASE WHEN first <> page_id THEN first END AS refers_to FROM d LEFT JOIN f ON f.s = d.s""",
+    "op7_ngram_jaccard_join": f"""
+        WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_UPPER.lower()}'), '[^\\x20\\x09-\\x0D]+') AS ws FROM documents),
+        sh AS (SELECT DISTINCT doc_id, array_to_string(ws[i:i + 3], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, greatest(1, len(ws) - 3) + 1)) AS i FROM w WHERE len(ws) > 0)),
+        n AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY doc_id),
+        c AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM sh a JOIN sh b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
+        l AS (SELECT a, b FROM c JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * c >= 85 * (x.n + y.n - c)),
+        e AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+        r AS (SELECT doc_id, doc_id AS other FROM documents UNION SELECT r.doc_id, e.b FROM r JOIN e ON e.a = r.other)
+        SELECT r.doc_id, coalesce(any_value(n.n), 0)::BIGINT AS n_shingles, min(other) AS component_id FROM r LEFT JOIN n ON n.doc_id = r.doc_id GROUP BY r.doc_id""",
+    "op10_suffix_dedup": """
+        WITH t AS (SELECT doc_id, hex(coalesce(text, '')) AS x, strlen(coalesce(text, '')) AS n FROM documents),
+        p AS (SELECT doc_id, j * 200 AS pl, substr(x, j * 400 + 1, 798) AS piece FROM (SELECT doc_id, x, unnest(range(0, n // 200 + 1)) AS j FROM t WHERE n >= 200)),
+        s AS (SELECT doc_id, pl + i AS s, md5(substr(piece, 2 * i + 1, 400)) AS m FROM (SELECT *, unnest(range(0, least(200, length(piece) // 2 - 199))) AS i FROM p)),
+        q AS (SELECT doc_id, s FROM (SELECT doc_id, s, count(*) OVER (PARTITION BY m) AS c FROM s) WHERE c > 1),
+        g AS (SELECT doc_id, s, sum(new) OVER (PARTITION BY doc_id ORDER BY s) AS g FROM (SELECT doc_id, s, CASE WHEN s <= lag(s) OVER (PARTITION BY doc_id ORDER BY s) + 200 THEN 0 ELSE 1 END AS new FROM q)),
+        u AS (SELECT doc_id, min(s) AS b, max(s) + 200 AS e FROM g GROUP BY doc_id, g),
+        k AS (SELECT doc_id, b, e, coalesce(lag(e) OVER (PARTITION BY doc_id ORDER BY b), 0) AS a FROM u),
+        z AS (SELECT doc_id, count(*) AS spans, sum(e - b) AS removed, max(e) AS last, string_agg(substr(x, 2 * a + 1, 2 * (b - a)), '' ORDER BY b) AS head FROM k JOIN t USING (doc_id) GROUP BY doc_id)
+        SELECT doc_id, n::BIGINT AS n_bytes, coalesce(removed, 0)::BIGINT AS n_removed, coalesce(spans, 0)::BIGINT AS n_spans,
+          sha256(unhex(CASE WHEN last IS NULL THEN x ELSE head || substr(x, 2 * last + 1) END)) AS kept_sha256 FROM t LEFT JOIN z USING (doc_id)""",
+}
