@@ -210,7 +210,12 @@ def identify(docs: DataFrame, model: BiGRU | None, *, id_col: str = "doc_id", te
 
 
 def learn_and_identify(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """(id_col, held_out, lang_pred, score); rows with ``crc32(id as text) mod 5 = 0`` are held out of training."""
+    """(id_col, held_out, lang_pred, score); rows with ``crc32(id as text) mod 5 = 0`` are held out of training.
+
+    Rows with a null text or language are not learned from; a null id counts as the empty text, and rows
+    of one id are held out together.  Of languages with equal probability the first by name is predicted.
+    Otherwise as :func:`identify`.
+    """
     held = F.pmod(F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit(""))), F.lit(5)) == 0
     rows = docs.where(~held).select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"), F.col(id_col).alias("__key"))
     return identify(docs, fit(rows), id_col=id_col, text_col=text_col).select(id_col, held.alias("held_out"), "lang_pred", "score")

@@ -332,7 +332,11 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def repeated_spans(texts: DataFrame, *, length: int = 200, hot: int = HOT) -> DataFrame:
-    """(th, start, stop): byte spans to remove; ``texts`` has th (xxhash64 of text) and text."""
+    """(th, start, stop): byte spans to remove; ``texts`` has th (xxhash64 of text) and text, neither null.
+
+    Texts shorter than ``length`` have none.  Rows may repeat; their spans may then come more than once,
+    and overlap in any case.  An empty table gives none.
+    """
     segments = texts.mapInArrow(_segments(length), "anchor long, seg long, th long, s0 long, nw int, off int")
     sorted_ = segments.repartition("anchor").sortWithinPartitions("anchor", "seg")
     scanned = settle(sorted_.mapInArrow(_scan_segments, "whole boolean, anchor long, seg long, th long, s0 long, nw int, off int"))

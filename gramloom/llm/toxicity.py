@@ -204,7 +204,11 @@ def toxicity(docs: DataFrame, model: FactorizationMachine, *, threshold: float =
 
 
 def learn_and_score(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.7) -> DataFrame:
-    """(id_col, held_out, score, predicted); labels of rows with ``crc32(id as text) mod 3 = 1`` are not learned from."""
+    """(id_col, held_out, score, predicted); labels of rows with ``crc32(id as text) mod 3 = 1`` are not learned from.
+
+    A null id counts as the empty text and has no label.  Labels that contradict each other count as toxic;
+    rows of one id are learned from each, with the one label.  Otherwise as :func:`toxicity`.
+    """
 
     def held():
         return F.pmod(F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit(""))), F.lit(3)) == 1

@@ -55,3 +55,35 @@ def test_overlaps_periods_and_edge_cases(spark, hot):
 
 def test_empty_table(spark):
     assert remove_repeats(spark.createDataFrame([], "doc_id long, text string")).collect() == []
+
+
+def test_texts_longer_than_a_slice(spark):
+    import random
+
+    from gramloom.llm.suffixes import SLICE
+
+    r = random.Random(3)
+    long = "".join(r.choices("abcdefghijklmnop", k=2 * SLICE + 5000))
+    places = [SLICE - 250, 2 * SLICE - 100, 100, 2 * SLICE + 4400]
+    rows = [(0, long)] + [(k + 1, "q" * k + long[p : p + 500] + "z" * k) for k, p in enumerate(places)] + [(9, long[SLICE - 100 : SLICE + 99])]
+    got = {r.doc_id: r for r in remove_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert (got[0].n_removed, got[0].n_spans) == (2000, 4)
+    for k in range(4):
+        assert (got[k + 1].n_removed, got[k + 1].n_spans) == (500, 1)
+    assert got[9].n_removed == 0
+    kept = long.encode()
+    for p in sorted(places, reverse=True):
+        kept = kept[:p] + kept[p + 500 :]
+    assert got[0].kept_sha256 == hashlib.sha256(kept).hexdigest()
+
+
+def test_segment_of_every_document_goes_out_a_few_times_a_task():
+    import pyarrow as pa
+
+    from gramloom.llm.suffixes import _segments
+
+    hot = "".join(chr(97 + (i * i * 7 + i) % 26) for i in range(900))
+    batches = [pa.RecordBatch.from_arrays([pa.array(range(b * 10, b * 10 + 10), pa.int64()), pa.array([f"{k:05d}" * 50 + hot for k in range(b * 10, b * 10 + 10)])], names=["th", "text"]) for b in range(40)]
+    out = pa.Table.from_batches(list(_segments(200)(iter(batches)))).to_pandas()
+    unsettled = out[out.nw > 0].groupby(["anchor", "seg"]).size()
+    assert unsettled.max() <= 3 and len(out) > 400
