@@ -71,6 +71,7 @@ def compile_model(grams: DataFrame, n: int, parameter: float = 4.0, alphabet: in
     rows = node.withColumn("ctx", F.substring(F.col("gram"), F.lit(1), F.col("k") - 1)).join(parent, ["k", "ctx"])
     pk = F.lit(parameter) * F.col("pn")
     rows = rows.select("k", "gram", "idx", (F.col("cnt") / (F.col("pe") + pk)).alias("a"), (pk / (F.col("pe") + pk)).alias("b"))
+    rows = grams.sparkSession.read.schema(rows.schema).parquet(written(rows, "k"))  # every level reads its own folder
     level = rows.where("k = 1").select("k", "gram", "idx", F.lit(0).cast("long").alias("suf"), (F.col("a") + F.col("b") / alphabet).alias("p"))
     out = level
     for k in range(2, n + 1):

@@ -46,10 +46,10 @@ def scratch(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/gramloom/{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame) -> str:
-    """Write a table to a new shared folder; its path."""
+def written(df: DataFrame, *by: str) -> str:
+    """Write a table to a new shared folder, with a folder for each value of ``by``; its path."""
     path = scratch(df.sparkSession)
-    df.write.parquet(path)
+    df.write.partitionBy(*by).parquet(path)
     return path
 
 
