@@ -3,7 +3,7 @@
 import duckdb
 import pytest
 
-from gramloom.plans import catalog, experiments  # noqa: F401
+from gramloom.plans import catalog, experiments, sqlforms, streams  # noqa: F401
 
 
 def rows_of(spark, sf, name):
@@ -68,16 +68,36 @@ def test_checkpoints_pass_two_million(spark, sf_small):
     assert catalog.whole_marks(docs.unionByName(docs).unionByName(docs))[-2:] == [5_000_000, 7_229_610]
 
 
-@pytest.mark.parametrize("name", catalog.CENSUSES)
+CENSUSES = (
+    "gram_counts_topk", "context_stats", "count_vs_ext_gap", "extensions_of_context", "prune_min_count", "scale_counts_global", "scale_counts_local", "exclusion_counts",
+    "compiled_nodes", "collocations", "count_of_counts", "counter_widths", "terminal_sharing", "node_census", "storage_ablation", "token_ngrams",
+)
+
+
+@pytest.mark.parametrize("name", CENSUSES)
 def test_censuses_of_all_documents_equal_their_sql(spark, sf_tiny, name):
-    assert "doc_id % 10" not in catalog.ORACLES[f"{name}_all"] and "ext >= 100" not in catalog.ORACLES[f"{name}_all"] and "g.cnt >= 50" not in catalog.ORACLES[f"{name}_all"]
-    got = rows_of(spark, sf_tiny, f"{name}_all")
-    assert got and near(got, rows_of_sql(sf_tiny, f"{name}_all"))
+    assert "doc_id % 10" not in catalog.ORACLES[name] and "ext >= 100" not in catalog.ORACLES[name] and "g.cnt >= 50" not in catalog.ORACLES[name]
+    got = rows_of(spark, sf_tiny, name)
+    assert got and near(got, rows_of_sql(sf_tiny, name))
 
 
 def test_no_gram_or_context_is_left_out(spark, sf_tiny):
     types = {r.k: r.types for r in catalog.QUERIES["gram_totals"](spark, sf_tiny).collect()}
-    assert catalog.QUERIES["collocations_all"](spark, sf_tiny).count() == types[3]
-    nodes = catalog.QUERIES["count_of_counts_all"](spark, sf_tiny).groupBy("k").sum("nodes").collect()
+    assert catalog.QUERIES["collocations"](spark, sf_tiny).count() == types[3]
+    nodes = catalog.QUERIES["count_of_counts"](spark, sf_tiny).groupBy("k").sum("nodes").collect()
     assert {r.k: r[1] for r in nodes} == types
-    assert catalog.QUERIES["context_stats_all"](spark, sf_tiny).agg({"num": "sum"}).first()[0] == sum(types.values())
+    assert catalog.QUERIES["context_stats"](spark, sf_tiny).agg({"num": "sum"}).first()[0] == sum(types.values())
+
+
+STREAMS = ["stream_test_then_train", "stream_event_bigrams", "stream_late_events"]
+
+
+@pytest.mark.parametrize("name", [*STREAMS, "sql_diversity", "sql_grams", "bounded_scores", "next_characters", "correct_words", "compiled_toy"])
+def test_streams_functions_and_surfaces_equal_their_sql(spark, sf_tiny, name):
+    con = duckdb.connect()
+    for t in ("documents", "events", "customer", "nation"):
+        con.sql(f"create view {t} as select * from '{sf_tiny}/{t}.parquet'")
+    want = con.sql(catalog.ORACLES[name])
+    order = [want.columns.index(c) for c in sorted(want.columns)]
+    got = rows_of(spark, sf_tiny, name)
+    assert got and got == sorted((tuple(r[i] for i in order) for r in want.fetchall()), key=repr)
