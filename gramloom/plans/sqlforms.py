@@ -7,8 +7,7 @@ from pyspark.sql import functions as F
 
 from gramloom.functions.lm import register_functions
 from gramloom.operators import counts, heldout, smooth
-from gramloom.plans.catalog import _MARKS, _STREAM, ALL, TEST, TRAIN, _asof_losses, features, gr, grams, prob, register, trained, whole_marks, win
-from gramloom.plans.store import shared
+from gramloom.plans.catalog import _MARKS, _STREAM, ALL, ASOF, TEST, TRAIN, _asof_losses, features, gr, grams, newest, prob, register, trained, whole_marks, win
 from gramloom.sources import corpus
 
 _FOLD = "lm_{name}(get(f, {i}).c, get(f, {i}).ext, get(f, {i}).num, {p}D, {lower})"
@@ -44,7 +43,7 @@ def _(spark, d):
 def _(spark, d):
     """The mean of the last 1000 held-out losses by the aggregate function."""
     register_functions(spark)
-    shared(spark, ("losses", d), lambda: _asof_losses(spark, d)).createOrReplaceTempView("lm_losses")
+    _asof_losses(spark, d).where(F.col("off") > newest(spark, d) - 1000 * ASOF).createOrReplaceTempView("lm_losses")
     return spark.sql("SELECT n, parameter, round(lm_queue(off, loss), 5) AS mean FROM lm_losses GROUP BY n, parameter")
 
 
