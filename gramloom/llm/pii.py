@@ -6,8 +6,8 @@ and context, and a threshold per kind, calibrated on held-out documents, selects
 
 There are no labels of personal data, so the trees learn from weak ones: a candidate counts as
 positive if it overlaps a base span, or is a secret assigned in strict form.  They learn from
-counts of equal feature vectors over a bounded sample of documents; a vector has few values, so what
-reaches the driver is bounded too.  Candidates are looked for where no base span lies.  Scoring is a sum of CASE expressions inside array functions: no
+counts of equal feature vectors over all documents; a vector has few values, so what reaches the driver
+is bounded.  Candidates are looked for where no base span lies.  Scoring is a sum of CASE expressions inside array functions: no
 Python runs on executors and nothing is shuffled.
 """
 
@@ -42,7 +42,6 @@ CONTEXT = {
     5: r"(?i)\b(?:token|secret|password|passwd|api[_-]?key|key)\b[^\n]{0,6}$",
 }
 _STRICT_SECRET = r"(?i)\b(?:token|secret|password|api[_-]?key|key)\s?[=:]\s?[\"']$"
-SAMPLE_DOCS = 20_000
 PRECISION = 0.95
 ROUNDS = 24
 FEATURES = ("kind", "length", "digit_share", "separators", "plus", "at", "dots", "context", "glued_left", "glued_right", "mixed")
@@ -250,17 +249,16 @@ def _cells(s: Column) -> Column:
     return F.explode(F.sequence(F.floor(s["start"] / _CELL), F.floor((s["stop"] - 1) / _CELL))).alias("cell")
 
 
-def train(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", most: int = SAMPLE_DOCS, precision: float = PRECISION) -> tuple[BoostedTrees, dict[str, float]]:
-    """(trees, threshold of each generator's kind) from about ``most`` documents, chosen by a hash of their texts.
+def train(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", precision: float = PRECISION) -> tuple[BoostedTrees, dict[str, float]]:
+    """(trees, threshold of each generator's kind) from all documents, equal texts once.
 
-    Half of them train and half calibrate: a threshold is the least score from which the held-out
+    Half of the texts, by a hash, train and half calibrate: a threshold is the least score from which the held-out
     candidates are weakly positive with ``precision``; 2 (never) if there is none.
     """
     text = F.col(text_col)
-    n = docs.where(text.isNotNull()).count()
     key = F.pmod(F.xxhash64(F.lit(41), text), F.lit(1_000_000))
-    sample = docs.where(text.isNotNull() & (key < (1_000_000 if n <= most else 1_000_000 * most // n))).select(text.alias("text"), (key % 2).alias("half"))
-    texts = sample.groupBy(F.xxhash64("text").alias("key")).agg(F.first("text").alias("text"), F.first("half").alias("half"))
+    whole = docs.where(text.isNotNull()).select(text.alias("text"), (key % 2).alias("half"))
+    texts = whole.groupBy(F.xxhash64("text").alias("key")).agg(F.first("text").alias("text"), F.first("half").alias("half"))
     t = F.col("text")
     each = texts.select("key", "half", F.posexplode(candidates(t)).alias("n", "s"))
     base = texts.select("key", F.explode(F.concat(*[base_spans(t, k) for k in BASE])).alias("b"))
