@@ -62,3 +62,17 @@ def test_samples_are_those_of_the_marks(spark):
         placed, probe = heldout.marked(rows, marks, 50)
         samples = asof.Marked(marks, 50)
         assert sorted(r.off for r in placed.where(probe).select(F.col("off")).collect()) == samples.at.tolist() == [*samples.within(0, 400), *samples.within(400, 1000)]
+
+
+def test_ranges_give_packed_rows_and_not_one_for_each_character(spark, monkeypatch):
+    """Before, a range wrote and shuffled one row for each node and character."""
+    monkeypatch.setattr(asof, "IDS", 2)
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(TEXTS)], "doc_id long, text string")
+    tables = []
+    monkeypatch.setattr(asof, "written", lambda df, *by, f=asof.written: tables.append(f(df, *by)) or tables[-1])
+    asof.asof_features(docs, 12, asof.Marked([100, 300], 20)).collect()
+    wanted = set(spark.read.parquet(tables[0]).toPandas()["w"])
+    samples = asof.Marked([100, 300], 20).at
+    assert wanted and spark.read.parquet(tables[1]).count() <= 12 * len(samples)
+    packed = asof._packed([asof.np.arange(5), asof.np.arange(5) + 7])
+    assert asof._unpacked([5], [packed], 2).tolist() == [[0, 1, 2, 3, 4], [7, 8, 9, 10, 11]]
