@@ -73,6 +73,20 @@ def test_ranges_give_packed_rows_and_not_one_for_each_character(spark, monkeypat
     asof.asof_features(docs, 12, asof.Marked([100, 300], 20)).collect()
     wanted = set(spark.read.parquet(tables[0]).toPandas()["w"])
     samples = asof.Marked([100, 300], 20).at
-    assert wanted and spark.read.parquet(tables[1]).count() <= 12 * len(samples)
+    assert wanted and spark.read.parquet(tables[2]).count() <= 12 * len(samples)
+    assert spark.read.parquet(tables[1]).groupBy("part", "block").count().where("count > 1").isEmpty()
     packed = asof._packed([asof.np.arange(5), asof.np.arange(5) + 7])
     assert asof._unpacked([5], [packed], 2).tolist() == [[0, 1, 2, 3, 4], [7, 8, 9, 10, 11]]
+
+
+def test_chunks_of_ranges_are_answered_apart(spark, monkeypatch):
+    """Every sample asks for the node of no context, whose block was one group."""
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(TEXTS * 4)] + [(None, "abra")], "doc_id long, text string")
+    total = sum(len(t or "") for t in TEXTS) * 4 + 4
+    monkeypatch.setattr(asof, "IDS", 2)
+    monkeypatch.setattr(asof, "CHUNK", 3)
+    sizes = []
+    monkeypatch.setattr(asof, "written", lambda df, *by, f=asof.written: sizes.append(f(df, *by)) or sizes[-1])
+    got = {r.off: [tuple(x) for x in r.f] for r in asof.asof_features(docs, 5, asof.Every(7)).collect()}
+    assert got == by_hand(["abra", *TEXTS * 4], 5, set(range(7, total + 1, 7)))
+    assert spark.read.parquet(sizes[1]).select("chunk").distinct().count() > 4
