@@ -47,7 +47,7 @@ def test_letters_of_several_words():
     assert len(words) == 2 and all((of.letter(words, j) == letters[j]).all() for j in range(12))
 
 
-@pytest.mark.parametrize("name", ["entropy_variance"])
+@pytest.mark.parametrize("name", ["entropy_variance", "smoothing_12"])
 def test_no_gram_of_the_corpus_is_a_row(spark, sf_tiny, name, monkeypatch):
     monkeypatch.setattr(catalog, "grams", None)
     monkeypatch.setattr(counts, "count_grams", None)
