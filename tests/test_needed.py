@@ -53,3 +53,10 @@ def test_no_gram_of_the_corpus_is_a_row(spark, sf_tiny, name, monkeypatch):
     monkeypatch.setattr(counts, "count_grams", None)
     rows = catalog.QUERIES[name](spark, sf_tiny)
     assert rows.count() == (3 if name == "entropy_variance" else 5) and rows.agg(F.min("entropy")).first()[0] > 0
+
+
+def test_class_grams_are_counted_where_texts_are_read(spark, monkeypatch):
+    docs = spark.createDataFrame([(i, t, [None, "a", "b"][i % 3]) for i, t in enumerate(TEXTS)], "u long, text string, y string").repartition(3)
+    want = sorted(map(tuple, counts.count_grams(docs, 4, "y").collect()), key=repr)
+    monkeypatch.setattr(counts, "count_windows", None)
+    assert sorted(map(tuple, catalog._class_grams(docs, [None, "a", "b"], 4).collect()), key=repr) == want
